@@ -10,6 +10,35 @@ PIECE_MODEL = "piece_bpe_32k.model"
 BYTE_RANKS = "byte_bpe_50k.tiktoken"
 
 
+def learnable(ids, modulus: int, left_out: int):
+    """The contract's split: True where crc32 of the id as text leaves another remainder."""
+    from pyspark.sql import functions as F
+
+    return F.pmod(F.crc32(ids.cast("string")), F.lit(modulus)) != left_out
+
+
+def op1_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from pyspark.sql import functions as F
+
+    from . import langid
+
+    docs = read(spark, sf_dir, "documents")
+    model = langid.fit(docs.where(learnable(F.col("doc_id"), 3, 1)))
+    return langid.predict(docs, model).select("doc_id", (~learnable(F.col("doc_id"), 3, 1)).alias("held_out"), "lang_pred", "score", "rejected")
+
+
+def op3_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from pyspark.sql import functions as F
+
+    from . import toxicity
+
+    docs = read(spark, sf_dir, "documents")
+    labels = read(spark, sf_dir, "labels")
+    model = toxicity.fit(docs, labels.where(learnable(F.col("doc_id"), 5, 0)))
+    scored = toxicity.predict(docs, model)
+    return scored.select("doc_id", (~learnable(F.col("doc_id"), 5, 0)).alias("held_out"), "score", "predicted", "evidence")
+
+
 def op6_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     from basketlab import _tokenizer_assets
 
