@@ -39,6 +39,12 @@ def op3_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scored.select("doc_id", (~learnable(F.col("doc_id"), 5, 0)).alias("held_out"), "score", "predicted", "evidence")
 
 
+def op4_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .jaccard_join import join
+
+    return join(read(spark, sf_dir, "documents"))
+
+
 def op6_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     from basketlab import _tokenizer_assets
 
@@ -59,5 +65,25 @@ def queries() -> dict:
     return {k: v for k, v in globals().items() if k.startswith("op") and callable(v)}
 
 
+SHINGLE_COMPONENTS = """
+WITH RECURSIVE words AS (
+    SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\\x20\\x09-\\x0D]+') AS w
+    FROM {docs}),
+shingles AS (
+    SELECT doc_id, list_distinct(CASE WHEN len(w) >= 5 THEN list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i:i + 4], ' '))
+                                      WHEN len(w) > 0 THEN [array_to_string(w, ' ')] ELSE [] END) AS s
+    FROM words),
+flat AS (SELECT doc_id, len(s) AS n, unnest(s) AS one FROM shingles),
+edges AS (
+    SELECT a.doc_id AS a, b.doc_id AS b FROM flat a JOIN flat b ON a.one = b.one AND a.doc_id <> b.doc_id
+    GROUP BY a.doc_id, b.doc_id, a.n, b.n HAVING 100 * count(*) >= 75 * (a.n + b.n - count(*))),
+reach(a, b) AS (SELECT doc_id, doc_id FROM shingles UNION SELECT r.a, e.b FROM reach r JOIN edges e ON r.b = e.a),
+least_of AS (SELECT a, min(b) AS component_id FROM reach GROUP BY a)
+"""
+
+
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {
+        "op4_jaccard_join": SHINGLE_COMPONENTS.format(docs="documents")
+        + "SELECT s.doc_id, len(s.s)::BIGINT AS n_shingles, l.component_id FROM shingles s JOIN least_of l ON l.a = s.doc_id",
+    }
