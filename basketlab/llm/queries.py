@@ -67,6 +67,12 @@ def op7_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts(read(spark, sf_dir, "documents"), _tokenizer_assets.path(PIECE_MODEL))
 
 
+def op8_pivot_search(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .pivot_search import search
+
+    return search(read(spark, sf_dir, "embeddings"))
+
+
 def queries() -> dict:
     return {k: v for k, v in globals().items() if k.startswith("op") and callable(v)}
 
@@ -88,8 +94,22 @@ least_of AS (SELECT a, min(b) AS component_id FROM reach GROUP BY a)
 """
 
 
+TOP_PRODUCTS = """
+WITH v AS (
+    SELECT DISTINCT vec_id, list_transform(embedding, lambda x: floor(256 * x::DOUBLE)::BIGINT) AS e FROM embeddings
+    WHERE vec_id IS NOT NULL AND embedding IS NOT NULL AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0),
+s AS (
+    SELECT q.vec_id AS query_id, c.vec_id, list_sum(list_transform(list_zip(q.e, c.e), lambda p: p[1] * p[2]))::BIGINT AS score
+    FROM v q JOIN v c ON q.vec_id % 50 = 0 AND q.vec_id <> c.vec_id)
+SELECT query_id, rank, vec_id, score
+FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id)::INTEGER AS rank FROM s)
+WHERE rank <= 5
+"""
+
+
 def oracle_sql() -> dict[str, str]:
     return {
         "op4_jaccard_join": SHINGLE_COMPONENTS.format(docs="documents")
         + "SELECT s.doc_id, len(s.s)::BIGINT AS n_shingles, l.component_id FROM shingles s JOIN least_of l ON l.a = s.doc_id",
+        "op8_pivot_search": TOP_PRODUCTS,
     }
