@@ -73,6 +73,13 @@ def op8_pivot_search(spark: SparkSession, sf_dir: str) -> DataFrame:
     return search(read(spark, sf_dir, "embeddings"))
 
 
+def op9_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .html_labeller import extract, fit
+
+    pages = read(spark, sf_dir, "pages")
+    return extract(pages, fit(pages)).select("page_id", "url", "text", "n_chars")
+
+
 def queries() -> dict:
     return {k: v for k, v in globals().items() if k.startswith("op") and callable(v)}
 
