@@ -80,6 +80,13 @@ def op9_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
     return extract(pages, fit(pages)).select("page_id", "url", "text", "n_chars")
 
 
+def op10_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .quality import fit, predict
+
+    docs = read(spark, sf_dir, "documents")
+    return predict(docs, fit(docs))
+
+
 def queries() -> dict:
     return {k: v for k, v in globals().items() if k.startswith("op") and callable(v)}
 
