@@ -7,6 +7,8 @@ longer text gets a slab of its own: texts are never cut.
 
 from __future__ import annotations
 
+from uuid import uuid4
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -107,21 +109,33 @@ def read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{table}.parquet")
 
 
-def checkpointed(df: DataFrame) -> DataFrame:
-    """Cut the lineage by a reliable checkpoint in the folder that the cluster names
-    in ``spark.checkpoint.dir``; only where that is unset (tests) a local one is set."""
-    spark = df.sparkSession
+def shared_folder(spark: SparkSession) -> str:
+    """The folder that the cluster names in ``spark.checkpoint.dir``; where that is unset
+    (tests, one machine) a temporary one is made and set."""
     sc = spark.sparkContext
-    if sc._jsc.sc().getCheckpointDir().isEmpty():
-        folder = spark.conf.get("spark.checkpoint.dir", None)
+    set_ = sc._jsc.sc().getCheckpointDir()
+    if set_.isEmpty():
+        folder = sc.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
         if folder is None:
             import tempfile
 
             folder = tempfile.mkdtemp(prefix="checkpoints-")
         sc.setCheckpointDir(folder)
+        set_ = sc._jsc.sc().getCheckpointDir()
+    return set_.get()
+
+
+def checkpointed(df: DataFrame) -> DataFrame:
+    """Cut the lineage by a reliable checkpoint in the shared folder."""
+    shared_folder(df.sparkSession)
     return df.checkpoint(eager=True)
 
 
+def stage_folder(spark: SparkSession) -> str:
+    """A new folder for written stages, under the shared one."""
+    return f"{shared_folder(spark)}/stages-{uuid4().hex}"
+
+
 def row_sample_rate(df: DataFrame, key: str, per_key: int) -> dict:
     """For every value of ``key`` the share of its rows that leaves about ``per_key``.
     One partial aggregate; the map has one entry per key value (languages, labels)."""

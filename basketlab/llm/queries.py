@@ -27,6 +27,13 @@ def op1_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     return langid.predict(docs, model).select("doc_id", (~learnable(F.col("doc_id"), 3, 1)).alias("held_out"), "lang_pred", "score", "rejected")
 
 
+def op2_licences(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .licences import fit, scan
+
+    docs = read(spark, sf_dir, "documents")
+    return scan(docs, fit(docs)).where("confirmed")
+
+
 def op3_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     from pyspark.sql import functions as F
 
