@@ -34,7 +34,8 @@ def _positions(frame: DataFrame, key: str, value: str, bit: str, kind: str) -> D
     byte = lambda i: F.conv(F.hex(F.substring(F.col(value), i + 1, 1)), 16, 10).cast("int")
     each = frame.select(key, "bucket", value, F.explode(F.sequence(F.lit(0), F.octet_length(value) - 1)).alias("i")).withColumn("b", byte(F.col("i"))).where("b > 0")
     bits = F.filter(F.sequence(F.lit(0), F.lit(7)), lambda k: F.expr("b").bitwiseAND(F.pow(F.lit(2), k).cast("int")) > 0)
-    return each.select(key, ((F.col("bucket") - 1) * BITS_A_BUCKET + F.col("i") * 8 + F.explode(bits)).cast(kind).alias(bit))
+    base = (F.col("bucket") - 1) * BITS_A_BUCKET + F.col("i") * 8
+    return each.select(key, base.alias("base"), F.explode(bits).alias("k")).select(key, (F.col("base") + F.col("k")).cast(kind).alias(bit))
 
 
 def to_hiv(rows: DataFrame) -> DataFrame:

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql.functions import pandas_udf, udtf
 
@@ -30,8 +31,6 @@ class PowerSet:
 
 
 def functions(spark: SparkSession) -> None:
-    import pandas as pd
-
     @pandas_udf("binary")
     def ctv_encode(offs: pd.Series, n_bits: pd.Series) -> pd.Series:
         return pd.Series([codec.encode(o, int(n)) for o, n in zip(offs, n_bits)])
