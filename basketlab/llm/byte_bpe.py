@@ -115,7 +115,7 @@ class RecursiveBpe:
         })
         self.db.register("start_rows", table)
         self.db.execute("CREATE OR REPLACE TEMP TABLE fixpoint AS " + CONTRACT.format(next_row=ROW_ORDER))
-        if self.db.execute(LEFT_OVER).fetchone()[0]:
+        if self.db.execute(LEFT_OVER).fetchall()[0][0]:
             self.db.execute("CREATE OR REPLACE TEMP TABLE fixpoint AS " + CONTRACT.format(next_row=SORTED))
         for w, n, ids, hexed in self.db.execute(GATHER).fetchall():
             self.known[words[w]] = (n, ids, bytes.fromhex(hexed))
@@ -155,7 +155,7 @@ class RecursiveBpe:
         if not ids:
             return b""
         self.db.register("given", pa.table({"pos": pa.array(range(len(ids)), pa.int64()), "tok": pa.array(ids, pa.int32())}))
-        (hexed,) = self.db.execute("SELECT string_agg(v.hex, '' ORDER BY g.pos) FROM given g JOIN vocabulary v USING (tok)").fetchone()
+        ((hexed,),) = self.db.execute("SELECT string_agg(v.hex, '' ORDER BY g.pos) FROM given g JOIN vocabulary v USING (tok)").fetchall()
         self.db.unregister("given")
         return bytes.fromhex(hexed or "")
 
