@@ -1,6 +1,6 @@
 """Benchmark decontamination by spaced-seed hashing, in DataFrame functions only.
 
-Words are lower-cased runs of letters and digits.  A seed is a fixed mask over ``SPAN``
+Words are lower-cased runs of letters and digits (ASCII's, and all characters beyond it).  A seed is a fixed mask over ``SPAN``
 consecutive words that hashes the words at its ones and ignores the others, so that a
 substituted word leaves the seeds that ignore its place intact.  Every position of every
 document and item gets one hash per mask; equal (mask, hash) are hits.  Around each hit the
@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 SPAN = 8
-#: Ones are hashed, zeros ignored.
+#: Ones are hashed, zeros ignored; the ends are ones in all.
 MASKS = ("11011011", "11101101", "10110111")
 LEAST = 12
 PERCENT = 75
@@ -33,54 +33,69 @@ BLOCK_HASHES = 400_000
 
 
 def word_array(text) -> F.Column:
-    """Lower-case words, by splitting at everything else (one native pass)."""
-    return F.filter(F.split(F.lower(F.coalesce(text, F.lit(""))), r"[^\p{L}\p{N}]+"), lambda w: w != "")
+    """Lower-case words: runs of ASCII letters and digits and of characters beyond ASCII.  A
+    class of ASCII characters is split at by table look-up; empty pieces go at once."""
+    return F.array_remove(F.split(F.lower(F.coalesce(text, F.lit(""))), r"[\x00-/:-@\[-`{-\x7f]+"), "")
 
 
-def seeds_of(frame: DataFrame, *keep: str) -> DataFrame:
-    """Rows (keep..., w, pos, s0..): the hashes of each mask at each position of ``w``."""
-    inner = F.arrays_zip(*[F.slice(F.col("w"), k + 1, F.greatest(F.size("w") - (SPAN - 1), F.lit(0))).alias(f"c{k}") for k in range(SPAN)])
-    rows = frame.where(F.size("w") >= SPAN).select(*keep, "w", F.posexplode(inner).alias("pos", "c"))
-    hashes = [F.xxhash64(F.lit(i), *[F.col(f"c.c{k}") for k, one in enumerate(mask) if one == "1"]).alias(f"s{i}") for i, mask in enumerate(MASKS)]
-    return rows.select(*keep, "w", "pos", *hashes)
+def hashed(words) -> F.Column:
+    return F.transform(words, lambda x: F.xxhash64(x))
+
+
+def places(frame: DataFrame, *keep: str) -> DataFrame:
+    """Rows (keep..., w, h, pos, ends): every place of a seed, and the hash of its first and last
+    word, which every mask has in common."""
+    rows = frame.where(F.size("w") >= SPAN).select(*keep, "w", hashed(F.col("w")).alias("h"))
+    rows = rows.select(*keep, "w", "h", F.explode(F.sequence(F.lit(0), F.size("h") - SPAN)).alias("pos"))
+    return rows.withColumn("ends", F.xxhash64(F.get("h", F.col("pos")), F.get("h", F.col("pos") + (SPAN - 1))))
+
+
+def seeds_of(rows: DataFrame, *keep: str) -> DataFrame:
+    """Rows (keep..., mask, hash) of the places: one hash per mask."""
+    hashes = [F.struct(F.lit(i).alias("mask"), F.xxhash64(*[F.get("h", F.col("pos") + k) for k, one in enumerate(mask) if one == "1"]).alias("hash")) for i, mask in enumerate(MASKS)]
+    return rows.select(*keep, F.inline(F.array(*hashes)))
 
 
 def overlap(words, item, shift) -> F.Column:
-    """struct(matched, best): equal words over the item, and in the best window of LEAST places."""
+    """array(struct(i, sum, best, all)) of one element: ``all`` equal words over the item, and
+    ``best`` in the best window of LEAST places (or of the whole item)."""
     n = F.size(item)
     hit = F.transform(
         F.sequence(F.lit(0), n - 1),
         lambda i: F.when(F.coalesce(F.get(words, F.when(i + shift >= 0, i + shift).otherwise(F.lit((1 << 31) - 1))), F.lit("")) == F.element_at(item, i + 1), 1).otherwise(0),
     )
     width = F.least(n, F.lit(LEAST))
-    best = F.aggregate(
-        hit,
-        F.struct(F.lit(0).alias("i"), F.lit(0).alias("sum"), F.lit(0).alias("best"), F.lit(0).alias("all")),
-        lambda a, x: F.struct(
-            (a["i"] + 1).alias("i"),
-            (a["sum"] + x - F.when(a["i"] >= width, F.element_at(hit, a["i"] - width + 1)).otherwise(0)).alias("sum"),
-            F.greatest(a["best"], a["sum"] + x - F.when(a["i"] >= width, F.element_at(hit, a["i"] - width + 1)).otherwise(0)).alias("best"),
-            (a["all"] + x).alias("all"),
-        ),
-    )
-    return F.struct(best["all"].alias("matched"), best["best"].alias("best"), width.alias("width"), n.alias("n"))
+
+    def scan(flags):
+        def step(a, x):
+            total = a["sum"] + x - F.when(a["i"] >= width, F.get(flags, a["i"] - width)).otherwise(0)
+            return F.struct((a["i"] + 1).alias("i"), total.alias("sum"), F.greatest(a["best"], total).alias("best"), (a["all"] + x).alias("all"))
+
+        return F.aggregate(flags, F.struct(F.lit(0).alias("i"), F.lit(0).alias("sum"), F.lit(0).alias("best"), F.lit(0).alias("all")), step)
+
+    # A lambda's variable is bound once: the flags are made once, not at every step.
+    return F.transform(F.array(hit), scan)
 
 
 def hits(docs: DataFrame, items: DataFrame, id_col: str, text_col: str, item_col: str, item_text: str) -> DataFrame:
-    """(doc_id, item_id, shift, matched, best, width, n): verified alignments, one row each."""
+    """(doc_id, item_id, shift, matched, best, n): verified alignments, one row each."""
     d = docs.select(F.col(id_col).cast("long").alias("doc_id"), word_array(F.col(text_col)).alias("w"))
-    b = items.select(F.col(item_col).cast("long").alias("item_id"), word_array(F.col(item_text)).alias("w")).where("item_id is not null").dropDuplicates()
-    at_item = seeds_of(b, "item_id")
-    at_item = at_item.select("item_id", F.col("w").alias("item"), F.col("pos").alias("at"), F.posexplode(F.array(*[f"s{i}" for i in range(len(MASKS))])).alias("mask", "hash"))
-    n_blocks = max(1, -(-at_item.count() // BLOCK_HASHES))
-    at_doc = seeds_of(d.where("doc_id is not null"), "doc_id").select("doc_id", "w", "pos", F.inline(F.array(*[F.struct(F.lit(i).alias("mask"), F.col(f"s{i}").alias("hash")) for i in range(len(MASKS))])))
+    b = items.select(F.col(item_col).cast("long").alias("item_id"), word_array(F.col(item_text)).alias("w")).where("item_id is not null").distinct()
+    at_item = places(b, "item_id")
+    n_blocks = max(1, -(-at_item.count() * len(MASKS) // BLOCK_HASHES))
+    at_doc = places(d.where("doc_id is not null"), "doc_id")
     found = None
     for k in range(n_blocks):
+        # A block holds about BLOCK_HASHES seeds (counted above), whatever the tables' sizes.
         part = at_item.where(F.pmod(F.xxhash64("item_id"), F.lit(n_blocks)) == k)
-        # A block holds about BLOCK_HASHES rows (counted above), whatever the tables' sizes.
-        got = at_doc.join(F.broadcast(part), ["mask", "hash"]).select("doc_id", "item_id", (F.col("pos") - F.col("at")).alias("shift"), "w", "item")
-        got = got.select("doc_id", "item_id", "shift", F.inline(F.array(overlap(F.col("w"), F.col("item"), F.col("shift")))))
-        got = got.where((100 * F.col("best") >= PERCENT * F.col("width")) & (100 * F.col("best") >= PERCENT * F.least(F.col("n"), F.lit(LEAST))))
+        seeds = seeds_of(part.withColumnsRenamed({"w": "item", "pos": "at"}).withColumn("pos", F.col("at")), "item_id", "item", "at")
+        # A place without an item's pair of end words has no hit under any mask.
+        near = at_doc.join(F.broadcast(part.select("ends").distinct()), "ends", "left_semi")
+        got = seeds_of(near, "doc_id", "w", "pos").join(F.broadcast(seeds), ["mask", "hash"])
+        got = got.select("doc_id", "item_id", (F.col("pos") - F.col("at")).alias("shift"), "w", "item")
+        got = got.select("doc_id", "item_id", "shift", F.size("item").alias("n"), F.inline(overlap(F.col("w"), F.col("item"), F.col("shift"))))
+        got = got.where(100 * F.col("best") >= PERCENT * F.least("n", F.lit(LEAST)))
+        got = got.select("doc_id", "item_id", "shift", F.col("all").alias("matched"), "best", "n")
         found = got if found is None else found.unionByName(got)
     return found
 
@@ -99,7 +114,7 @@ def short_hits(docs: DataFrame, items: DataFrame, id_col: str, text_col: str, it
         rows = rows.select("doc_id", "shift", "seq", F.xxhash64("seq").alias("hash"))
         for k in range(blocks):
             got = rows.join(F.broadcast(part.where(F.pmod(F.xxhash64("item_id"), F.lit(blocks)) == k)), "hash").where(F.concat_ws(" ", "item") == F.col("seq"))
-            got = got.select("doc_id", "item_id", "shift", F.lit(n).alias("matched"), F.lit(n).alias("best"), F.lit(n).alias("width"), F.lit(n).alias("n"))
+            got = got.select("doc_id", "item_id", "shift", F.lit(n).alias("matched"), F.lit(n).alias("best"), F.lit(n).alias("n"))
             found = got if found is None else found.unionByName(got)
     return found
 
