@@ -136,6 +136,21 @@ def stage_folder(spark: SparkSession) -> str:
     return f"{shared_folder(spark)}/stages-{uuid4().hex}"
 
 
+def written(df: DataFrame) -> tuple[DataFrame, str]:
+    """The rows as Parquet in the shared folder, and their place.  For large intermediate
+    tables: columns are compressed there, unlike in a checkpoint."""
+    path = stage_folder(df.sparkSession)
+    df.write.parquet(path)
+    return df.sparkSession.read.parquet(path), path
+
+
+def drop(spark: SparkSession, *paths: str) -> None:
+    """Delete written tables that nothing will read any more."""
+    for path in paths:
+        target = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+        target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(target, True)
+
+
 def row_sample_rate(df: DataFrame, key: str, per_key: int) -> dict:
     """For every value of ``key`` the share of its rows that leaves about ``per_key``.
     One partial aggregate; the map has one entry per key value (languages, labels)."""

@@ -32,6 +32,7 @@ an integer comparison.  Only the named columns are read.
 from __future__ import annotations
 
 import hashlib
+import zlib
 
 import numpy as np
 import pyarrow as pa
@@ -45,6 +46,9 @@ PERCENT = 75
 FREQUENT_SHARE = 0.002
 FREQUENT_LEAST = 8
 RTREE_FANOUT = 16
+MOST_GROUPS = 1 << 16
+TREE_BYTES = 64 << 20  # of points in a tree; more points are folded to fewer groups
+CLUSTER_NODES = 1 << 14
 HOT_BLOCK = 4096  # nodes of one shingle that one tree holds
 SEND_IDS = 1_000_000  # at most so many node ids go to the executors as a filter (8 MB)
 
@@ -79,21 +83,39 @@ def sets_of(column, width: int, seed: int):
 
 
 def groups_for(n: int) -> int:
-    """Coordinates of a point: a power of two near a quarter of the set's size."""
+    """Coordinates of a point: a power of two near a quarter of the set's size.  That parts
+    unrelated texts; what remains is verified on the sets, which a cluster gets once."""
     g = 16
-    while g < 1024 and g * 4 < n:
+    while g < MOST_GROUPS and g * 4 < n:
         g *= 2
     return g
 
 
 def point(s: np.ndarray) -> np.ndarray:
     g = groups_for(len(s))
-    return np.bincount((s >> np.uint64(20)).astype(np.int64) & (g - 1), minlength=g)
+    p = np.bincount((s >> np.uint64(20)).astype(np.int64) & (g - 1), minlength=g)
+    return p.astype(np.uint8 if p.max(initial=0) < 256 else np.uint32)
+
+
+def point_bytes(p: np.ndarray) -> bytes:
+    """A point for the shuffle: small counts, which deflate well."""
+    return bytes([p.itemsize]) + zlib.compress(p.tobytes(), 1)
+
+
+def point_of(raw: bytes) -> np.ndarray:
+    return np.frombuffer(zlib.decompress(raw[1:]), np.uint8 if raw[0] == 1 else np.uint32)
 
 
 def folded(p: np.ndarray, g: int) -> np.ndarray:
     """The same points over fewer groups (groups are hash remainders of powers of two)."""
-    return p.reshape(*p.shape[:-1], -1, g).sum(-2) if p.shape[-1] > g else p
+    if p.shape[-1] <= g:
+        return p
+    q = p.reshape(*p.shape[:-1], -1, g).sum(-2, dtype=np.uint32)
+    return q.astype(np.uint8) if q.max(initial=0) < 256 else q
+
+
+def least_sum(p: np.ndarray, q: np.ndarray) -> np.ndarray:
+    return np.minimum(p, q).sum(-1, dtype=np.int64)
 
 
 def packed(s: np.ndarray) -> bytes:
@@ -137,7 +159,7 @@ class RTree:
             if len(i) <= RTREE_FANOUT:
                 out.append(i)
                 continue
-            spread = points[i].max(0) - points[i].min(0)
+            spread = points[i].max(0).astype(np.int64) - points[i].min(0)
             i = i[np.argsort(points[i, int(np.argmax(spread))], kind="stable")]
             half = (len(i) // 2 // RTREE_FANOUT or 1) * RTREE_FANOUT
             stack += [i[half:], i[:half]]
@@ -149,32 +171,47 @@ class RTree:
         live = np.arange(len(self.levels[-1][0]))
         for depth in range(len(self.levels) - 1, -1, -1):
             peak, least, most, c0, c1 = self.levels[depth]
-            bound = np.minimum(np.minimum(peak[live], p).sum(1), np.minimum(most[live], n))
+            bound = np.minimum(least_sum(peak[live], p), np.minimum(most[live], n))
             ok = reaches(bound, n, least[live], percent) & ~((c0[live] == comp) & (c1[live] == comp))
             live = (live[ok][:, None] * RTREE_FANOUT + np.arange(RTREE_FANOUT)).ravel()
             live = live[live < (len(self.levels[depth - 1][0]) if depth else len(self.points))]
             if not len(live):
                 return live
-        ok = (self.comp[live] != comp) & reaches(np.minimum(self.points[live], p).sum(1), n, self.size[live], percent)
+        ok = (self.comp[live] != comp) & reaches(least_sum(self.points[live], p), n, self.size[live], percent)
         return self.order[live[ok]]
 
 
 def cross_pairs(node: np.ndarray, size: np.ndarray, comp: np.ndarray, points: list, percent: int):
-    """Pairs (i, j) of different components whose bound reaches the threshold."""
-    g = max(16, min(len(p) for p in points))
-    flat = np.array([folded(p, g) for p in points])
-    n = len(node)
-    if n <= 48:
-        for i in range(n - 1):
-            ok = (comp[i + 1 :] != comp[i]) & reaches(np.minimum(flat[i + 1 :], flat[i]).sum(1), size[i], size[i + 1 :], percent)
-            for j in np.flatnonzero(ok):
-                yield i, i + 1 + int(j)
-        return
-    tree = RTree(flat, size, comp)
-    for i in range(n):
-        for j in tree.search(flat[i], int(size[i]), int(comp[i]), percent):
-            if node[i] < node[j]:
-                yield i, int(j)
+    """Pairs (i, j) of different components whose bound reaches the threshold.  Points are taken
+    by their number of groups; sets whose sizes may match lie in one class or in neighbours."""
+    classes: dict[int, list[int]] = {}
+    for i, p in enumerate(points):
+        classes.setdefault(len(p), []).append(i)
+    order = sorted(classes)
+    for k, g in enumerate(order):
+        own = np.array(classes[g])
+        small = max(16, min(g, 1 << max(4, (TREE_BYTES // len(own)).bit_length() - 1)))
+        flat = np.array([folded(points[i], small) for i in own])
+        tree = RTree(flat, size[own], comp[own]) if len(own) > 48 else None
+
+        def search(p, i, after):
+            if tree is not None:
+                found = tree.search(p, int(size[i]), int(comp[i]), percent)
+                return own[found[found >= after]]
+            rest = own[after:]
+            ok = (comp[rest] != comp[i]) & reaches(np.minimum(least_sum(flat[after:], p), np.minimum(size[rest], size[i])), size[i], size[rest], percent)
+            return rest[ok]
+
+        for x, i in enumerate(own):
+            for j in search(flat[x], i, x + 1):
+                yield int(i), int(j)
+        for larger in order[k + 1 :]:
+            # Next to a class cut short by MOST_GROUPS any size may follow; else only the next one.
+            if larger > 2 * g:
+                break
+            for i in classes[larger]:
+                for j in search(folded(points[i], small), i, 0):
+                    yield int(i), int(j)
 
 
 def components(edges: DataFrame) -> DataFrame:
@@ -220,7 +257,7 @@ class Join:
                     fp = hashlib.blake2b(s.tobytes(), digest_size=16).digest()
                     node.append(int.from_bytes(fp[:8], "little", signed=True))
                     check.append(int.from_bytes(fp[8:], "little", signed=True))
-                    pts.append(point(s).astype(np.uint16).tobytes() if fp not in seen else None)
+                    pts.append(point_bytes(point(s)) if fp not in seen else None)
                     if fp not in seen:
                         tokens.append(s)
                         if len(seen) < 200_000:
@@ -267,49 +304,93 @@ class Join:
                 if sh:
                     yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(sh).view(np.int64)), pa.array(nd, pa.int64()), pa.array(sz, pa.int32())], names=["shingle", "node", "size"])
 
-        return self.docs.select("text").mapInArrow(run, "shingle long, node long, size int")
+        return self.docs.where("doc_id is not null").select("text").mapInArrow(run, "shingle long, node long, size int")
 
     def sets(self, nodes: DataFrame) -> DataFrame:
-        """(node, members) of the nodes asked for; whole sets, packed."""
+        """(node, members) of the nodes asked for; whole sets, packed.  One document of each
+        node is read again; the others are passed over by their ids."""
         width, seed = self.width, self.seed
-        asked = nodes.select("node").distinct()
-        few = asked.limit(SEND_IDS + 1).count() <= SEND_IDS
-        held = self.spark.sparkContext.broadcast(np.sort(np.array([r[0] for r in asked.toLocalIterator()], np.int64)) if few else None)
+        source = self.nodes.join(nodes.select("node").distinct(), "node", "left_semi").groupBy("node").agg(F.min("doc_id").alias("doc_id"))
+        asked = at.checkpointed(source)
+        few = asked.count() <= SEND_IDS
+        got = np.array([tuple(r) for r in asked.select("doc_id", "node").toLocalIterator()], np.int64).reshape(-1, 2) if few else np.zeros((0, 2), np.int64)
+        docs = self.docs
+        if not few:
+            docs = docs.join(asked.select("doc_id"), "doc_id", "left_semi").select("doc_id", "text")
+        held = self.spark.sparkContext.broadcast((np.sort(got[:, 0]), np.sort(got[:, 1])))
+
+        def known(values, x):
+            i = np.searchsorted(values, x)
+            i[i == len(values)] = 0
+            return values[i] == x if len(values) else np.zeros(len(x), bool)
 
         def run(batches):
-            want, seen = held.value, set()
-            for b in at.sub_batches(batches, 1024):
+            ids, want = held.value
+            for b in at.sub_batches(batches, 2048):
+                if few:
+                    b = b.filter(pa.array(known(ids, b.column(0).to_numpy(zero_copy_only=False))))
                 nd, mem = [], []
-                for s in sets_of(b.column(0), width, seed):
-                    if not len(s):
-                        continue
-                    fp = int.from_bytes(hashlib.blake2b(s.tobytes(), digest_size=16).digest()[:8], "little", signed=True)
-                    if want is not None:
-                        i = np.searchsorted(want, fp)
-                        if i == len(want) or want[i] != fp:
-                            continue
-                    if fp in seen:
-                        continue
-                    if len(seen) < 1_000_000:
-                        seen.add(fp)
-                    nd.append(fp)
-                    mem.append(packed(s))
-                if nd:
-                    yield pa.RecordBatch.from_arrays([pa.array(nd, pa.int64()), pa.array(mem, pa.binary())], names=["node", "members"])
+                for s in sets_of(b.column(1), width, seed):
+                    if len(s):
+                        nd.append(int.from_bytes(hashlib.blake2b(s.tobytes(), digest_size=16).digest()[:8], "little", signed=True))
+                        mem.append(s)
+                ok = known(want, np.array(nd, np.int64)) if few else np.ones(len(nd), bool)
+                yield pa.RecordBatch.from_arrays([pa.array(np.array(nd, np.int64)[ok]), pa.array([packed(m) for m, k in zip(mem, ok) if k], pa.binary())], names=["node", "members"])
 
-        found = self.docs.select("text").mapInArrow(run, "node long, members binary")
-        if not few:
-            found = found.join(asked, "node", "left_semi")
+        found = docs.where("doc_id is not null").mapInArrow(run, "node long, members binary")
         return found.groupBy("node").agg(F.first("members").alias("members"))
 
     def verified(self, pairs: DataFrame) -> DataFrame:
-        """Pairs (a, b) whose sets reach the threshold."""
+        """Of the pairs (a, b) those whose sets reach the threshold, but for pairs that others
+        already connect.  Pairs that hang together form a cluster; a cluster's sets go to one
+        task once.  Clusters of more than CLUSTER_NODES are verified pair by pair."""
         percent = self.percent
         pairs = at.checkpointed(pairs.select("a", "b").distinct())
-        sets = self.sets(pairs.select(F.col("a").alias("node")).unionByName(pairs.select(F.col("b").alias("node"))))
+        of = at.checkpointed(components(pairs).select("node", F.col("comp").alias("cluster")))
+        size = of.groupBy("cluster").agg(F.count("*").alias("nodes"))
+        of = at.checkpointed(of.join(size, "cluster"))
+        sets = self.sets(of.select("node"))
+        tagged = pairs.join(of.withColumnRenamed("node", "a"), "a")
+        small = tagged.where(F.col("nodes") <= CLUSTER_NODES).select("cluster", F.lit(1).alias("kind"), "a", "b", F.lit(None).cast("binary").alias("members"))
+        load = sets.join(of.where(F.col("nodes") <= CLUSTER_NODES), "node").select("cluster", F.lit(0).alias("kind"), F.col("node").alias("a"), F.col("node").alias("b"), "members")
+        dealt = small.unionByName(load).repartition(F.col("cluster")).sortWithinPartitions("cluster", "kind", "a", "b")
+
+        def within(batches):
+            held, key, root = {}, None, {}
+
+            def find(x):
+                while root.get(x, x) != x:
+                    root[x] = root.get(root[x], root[x])
+                    x = root[x]
+                return x
+
+            for b in at.sub_batches(batches, 2048):
+                out_a, out_b = [], []
+                for c, kind, x, y, m in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2).to_pylist(), b.column(3).to_pylist(), b.column(4)):
+                    if c != key:
+                        key, held, root = c, {}, {}
+                    if kind == 0:
+                        held[x] = unpacked(m.as_py())
+                        continue
+                    p, q = find(x), find(y)
+                    if p == q:
+                        continue
+                    s, t = held[x], held[y]
+                    if reaches(len(np.intersect1d(s, t, assume_unique=True)), len(s), len(t), percent):
+                        root[p] = q
+                        out_a.append(x), out_b.append(y)
+                yield pa.RecordBatch.from_arrays([pa.array(out_a, pa.int64()), pa.array(out_b, pa.int64())], names=["a", "b"])
+
+        found = dealt.select("cluster", "kind", "a", "b", "members").mapInArrow(within, "a long, b long")
+        large = tagged.where(F.col("nodes") > CLUSTER_NODES).select("a", "b")
+        if large.limit(1).count():
+            found = found.unionByName(self._one_by_one(large, sets))
+        return at.checkpointed(found)
+
+    def _one_by_one(self, pairs: DataFrame, sets: DataFrame) -> DataFrame:
+        percent = self.percent
         left = sets.select(F.col("node").alias("a"), F.col("members").alias("of_a"))
         right = sets.select(F.col("node").alias("b"), F.col("members").alias("of_b"))
-        full = pairs.join(left, "a").join(right, "b")
 
         def run(batches):
             for b in at.sub_batches(batches, 512):
@@ -319,7 +400,7 @@ class Join:
                     ok.append(bool(reaches(len(np.intersect1d(x, y, assume_unique=True)), len(x), len(y), percent)))
                 yield b.select([0, 1]).filter(pa.array(ok, pa.bool_()))
 
-        return at.checkpointed(full.select("a", "b", "of_a", "of_b").mapInArrow(run, "a long, b long"))
+        return pairs.join(left, "a").join(right, "b").select("a", "b", "of_a", "of_b").mapInArrow(run, "a long, b long")
 
     def cross(self, rows: DataFrame) -> DataFrame:
         """Pairs of different components that share a shingle and whose bound reaches the
@@ -359,7 +440,7 @@ class Join:
                         key, node, size, comp, pts = (s, part), [], [], [], []
                     if node and node[-1] == n:
                         continue
-                    node.append(n), size.append(z), comp.append(c), pts.append(np.frombuffer(p, np.uint16).astype(np.int64))
+                    node.append(n), size.append(z), comp.append(c), pts.append(point_of(p))
             yield from emit(flush(node, size, comp, pts))
             if out:
                 yield batch()
@@ -369,12 +450,15 @@ class Join:
 
     def run(self) -> DataFrame:
         while True:
-            scan = at.checkpointed(self.scan())
+            scan, scanned = at.written(self.scan())
             docs = scan.where("kind = 0")
             clash = docs.where("node is not null").groupBy("node").agg(F.min("check").alias("x"), F.max("check").alias("y")).where("x <> y")
             if not clash.limit(1).count():
                 break
             self.seed += 1  # two sets met in 64 bits: hash anew
+            at.drop(self.spark, scanned)
+        self.nodes = docs.where("node is not null and doc_id is not null").select("node", "doc_id")
+        slim = at.checkpointed(docs.select("doc_id", "size", "node"))
         n_docs = docs.count()
         often = scan.where("kind = 1").groupBy("node").agg(F.sum("size").alias("n")).where(F.col("n") >= max(2 * FREQUENT_LEAST, FREQUENT_SHARE * n_docs))
         frequent = np.sort(np.array([r.node for r in often.select("node").collect()], np.int64).view(np.uint64))
@@ -384,24 +468,27 @@ class Join:
             .withColumn("prev", F.lag("node").over(by_shingle)).withColumn("prev_size", F.lag("size").over(by_shingle))
             .withColumn("head", F.first("node").over(by_shingle)).withColumn("head_size", F.first("size").over(by_shingle))
             .withColumn("next", F.lead("node").over(by_shingle))
-            .where("prev is not null or next is not null")
-            .where("prev is null or prev <> node")
+            .where("(prev is not null and prev <> node) or (prev is null and next is not null)")
         )
-        keys = at.checkpointed(keys.select("shingle", "node", "size", "prev", "prev_size", "head", "head_size"))
-        near = lambda s: 100 * F.col(s) >= self.percent * F.col("size")
-        meets = keys.where(F.col("prev").isNotNull() & near("prev_size")).select("node", F.col("prev").alias("other"), F.lit(0).alias("rank")).unionByName(
-            keys.where((F.col("head") != F.col("node")) & near("head_size")).select("node", F.col("head").alias("other"), F.lit(1).alias("rank")))
+        near = lambda node, size: F.when(100 * F.col(size) >= self.percent * F.col("size"), F.col(node))
+        keys, keyed = at.written(keys.select("shingle", "node", "size", near("prev", "prev_size").alias("prev"), near("head", "head_size").alias("head")))
+        meets = keys.where("prev is not null").select("node", F.col("prev").alias("other"), F.lit(0).alias("rank")).unionByName(
+            keys.where("head <> node").select("node", F.col("head").alias("other"), F.lit(1).alias("rank")))
         best = meets.groupBy("node", "other").agg(F.count("*").alias("n"), F.max("rank").alias("rank")).groupBy("node").agg(F.max_by("other", F.struct("n", "rank", "other")).alias("other"))
         linked = self.verified(best.select(F.least("node", "other").alias("a"), F.greatest("node", "other").alias("b")))
         first = at.checkpointed(components(linked))
         member = keys.select("shingle", "node", "size").join(first, "node", "left").withColumn("comp", F.coalesce("comp", "node"))
-        mixed = member.groupBy("shingle").agg(F.min("comp").alias("x"), F.max("comp").alias("y"), F.count("*").alias("n")).where("x <> y").select("shingle", "n")
+        # Shingles that lie in more than one component; of those with the same nodes, one.
+        mark = F.xxhash64("node")
+        mixed = member.groupBy("shingle").agg(F.min("comp").alias("x"), F.max("comp").alias("y"), F.count("*").alias("n"), F.sum(mark.cast("decimal(38,0)")).alias("s"), F.bit_xor(F.xxhash64("node", F.lit(1))).alias("t"))
+        mixed = mixed.where("x <> y").groupBy("n", "s", "t").agg(F.min("shingle").alias("shingle")).select("shingle", "n")
+        rows = at.checkpointed(member.join(mixed, "shingle"))
+        at.drop(self.spark, keyed)
         points = docs.where("point is not null").groupBy("node").agg(F.first("point").alias("point"))
-        rows = member.join(mixed, "shingle").join(points, "node")
-        rows = self._blocks(rows)
-        more = self.verified(self.cross(rows))
+        more = self.verified(self.cross(self._blocks(rows).join(points, "node")))
+        at.drop(self.spark, scanned)
         comp = components(linked.unionByName(more))
-        return self._answer(docs, comp)
+        return self._answer(slim, comp)
 
     def _blocks(self, rows: DataFrame) -> DataFrame:
         """Cut hot shingles: of k blocks every two meet in one part (k(k-1)/2 parts of two
