@@ -226,8 +226,10 @@ def components(edges: DataFrame) -> DataFrame:
         small = large.join(low, "u")
         new = small.select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(low.select("u", F.col("m").alias("v"))).where("u <> v").distinct()
         new = at.checkpointed(new)
-        # Stars: no smaller end is the larger end of another edge.
-        if not new.select("v").join(new.select(F.col("u").alias("v")), "v", "left_semi").limit(1).count():
+        # Stars: no smaller end is the larger end of another edge, and a larger end has one smaller end.
+        chained = new.select("v").join(new.select(F.col("u").alias("v")), "v", "left_semi")
+        forked = new.groupBy("u").count().where("count > 1").select(F.col("u").alias("v"))
+        if not chained.unionByName(forked).limit(1).count():
             return new.select(F.col("u").alias("node"), F.col("v").alias("comp")).unionByName(new.select(F.col("v").alias("node"), F.col("v").alias("comp")).distinct())
         e = new
 

@@ -106,6 +106,21 @@ def test_jaccard_join_against_brute_force(spark, odd, empty, data):
     assert jaccard_join.join(empty).count() == 0
 
 
+def test_components_end_as_stars(spark):
+    r = np.random.default_rng(6)
+    graphs = [[(2, 5), (5, 4), (4, 3), (3, 1)]]  # after one round node 3 hangs on 1 and on 2
+    for _ in range(3):
+        ids = [int(i) for i in r.permutation(60)]
+        graphs.append([(ids[k], ids[k + 1]) for k in range(59) if k % 12 != 11])
+    for edges in graphs:
+        root = {x: x for e in edges for x in e}
+        for _ in root:
+            for a, b in edges:
+                root[a] = root[b] = min(root[a], root[b])
+        got = [(x.node, x.comp) for x in jaccard_join.components(spark.createDataFrame(edges, "a long, b long")).collect()]
+        assert sorted(got) == sorted(root.items())
+
+
 def test_rtree_loses_no_pair():
     r = np.random.default_rng(4)
     base = [np.unique(r.integers(0, 2**63, int(n)).astype(np.uint64)) for n in (60, 70, 120, 130, 9)]
