@@ -1,8 +1,10 @@
 """Benchmark decontamination by spaced-seed hashing, in DataFrame functions only.
 
-Words are lower-cased runs of letters and digits (ASCII's, and all characters beyond it).  A seed is a fixed mask over ``SPAN``
+Words are lower-cased runs of letters and digits (ASCII's, and all characters beyond it).  A seed is a fixed mask over
 consecutive words that hashes the words at its ones and ignores the others, so that a
-substituted word leaves the seeds that ignore its place intact.  Every position of every
+substituted word leaves the seeds that ignore its place intact.  ``MASKS`` leave no overlap of
+``LEAST`` words without a hit, whichever words are substituted or lie beyond the document's
+ends; ``SHORT_MASKS`` do so for items of ``SPAN`` to ``LEAST - 1`` words.  Every position of every
 document and item gets one hash per mask; equal (mask, hash) are hits.  Around each hit the
 document's words are aligned with the whole item and compared position by position: the
 overlap counts if a stretch of at least ``LEAST`` words (or the whole item, if shorter) has
@@ -24,8 +26,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 SPAN = 8
-#: Ones are hashed, zeros ignored; the ends are ones in all.
-MASKS = ("11011011", "11101101", "10110111")
+#: Ones are hashed, zeros ignored; the ends are ones in all, and a set's masks are
+#: of one length.  Chosen by trying all patterns of unequal words that the rule allows.
+MASKS = ("11000101", "10100011")
+SHORT_MASKS = ("110001", "100101")
 LEAST = 12
 PERCENT = 75
 BLOCK_HASHES = 400_000
@@ -42,17 +46,18 @@ def hashed(words) -> F.Column:
     return F.transform(words, lambda x: F.xxhash64(x))
 
 
-def places(frame: DataFrame, *keep: str) -> DataFrame:
+def places(frame: DataFrame, masks: tuple, *keep: str) -> DataFrame:
     """Rows (keep..., w, h, pos, ends): every place of a seed, and the hash of its first and last
     word, which every mask has in common."""
-    rows = frame.where(F.size("w") >= SPAN).select(*keep, "w", hashed(F.col("w")).alias("h"))
-    rows = rows.select(*keep, "w", "h", F.explode(F.sequence(F.lit(0), F.size("h") - SPAN)).alias("pos"))
-    return rows.withColumn("ends", F.xxhash64(F.get("h", F.col("pos")), F.get("h", F.col("pos") + (SPAN - 1))))
+    span = len(masks[0])
+    rows = frame.where(F.size("w") >= span).select(*keep, "w", hashed(F.col("w")).alias("h"))
+    rows = rows.select(*keep, "w", "h", F.explode(F.sequence(F.lit(0), F.size("h") - span)).alias("pos"))
+    return rows.withColumn("ends", F.xxhash64(F.get("h", F.col("pos")), F.get("h", F.col("pos") + (span - 1))))
 
 
-def seeds_of(rows: DataFrame, *keep: str) -> DataFrame:
+def seeds_of(rows: DataFrame, masks: tuple, *keep: str) -> DataFrame:
     """Rows (keep..., mask, hash) of the places: one hash per mask."""
-    hashes = [F.struct(F.lit(i).alias("mask"), F.xxhash64(*[F.get("h", F.col("pos") + k) for k, one in enumerate(mask) if one == "1"]).alias("hash")) for i, mask in enumerate(MASKS)]
+    hashes = [F.struct(F.lit(i).alias("mask"), F.xxhash64(*[F.get("h", F.col("pos") + k) for k, one in enumerate(mask) if one == "1"]).alias("hash")) for i, mask in enumerate(masks)]
     return rows.select(*keep, F.inline(F.array(*hashes)))
 
 
@@ -81,17 +86,24 @@ def hits(docs: DataFrame, items: DataFrame, id_col: str, text_col: str, item_col
     """(doc_id, item_id, shift, matched, best, n): verified alignments, one row each."""
     d = docs.select(F.col(id_col).cast("long").alias("doc_id"), word_array(F.col(text_col)).alias("w"))
     b = items.select(F.col(item_col).cast("long").alias("item_id"), word_array(F.col(item_text)).alias("w")).where("item_id is not null").distinct()
-    at_item = places(b, "item_id")
-    n_blocks = max(1, -(-at_item.count() * len(MASKS) // BLOCK_HASHES))
-    at_doc = places(d.where("doc_id is not null"), "doc_id")
+    found = seeded(d, b.where(F.size("w") >= LEAST), MASKS)
+    few = b.where((F.size("w") >= SPAN) & (F.size("w") < LEAST))
+    return found.unionByName(seeded(d, few, SHORT_MASKS)) if few.limit(1).count() else found
+
+
+def seeded(d: DataFrame, b: DataFrame, masks: tuple) -> DataFrame:
+    """The hits of one set of masks."""
+    at_item = places(b, masks, "item_id")
+    n_blocks = max(1, -(-at_item.count() * len(masks) // BLOCK_HASHES))
+    at_doc = places(d.where("doc_id is not null"), masks, "doc_id")
     found = None
     for k in range(n_blocks):
         # A block holds about BLOCK_HASHES seeds (counted above), whatever the tables' sizes.
         part = at_item.where(F.pmod(F.xxhash64("item_id"), F.lit(n_blocks)) == k)
-        seeds = seeds_of(part.withColumnsRenamed({"w": "item", "pos": "at"}).withColumn("pos", F.col("at")), "item_id", "item", "at")
+        seeds = seeds_of(part.withColumnsRenamed({"w": "item", "pos": "at"}).withColumn("pos", F.col("at")), masks, "item_id", "item", "at")
         # A place without an item's pair of end words has no hit under any mask.
         near = at_doc.join(F.broadcast(part.select("ends").distinct()), "ends", "left_semi")
-        got = seeds_of(near, "doc_id", "w", "pos").join(F.broadcast(seeds), ["mask", "hash"])
+        got = seeds_of(near, masks, "doc_id", "w", "pos").join(F.broadcast(seeds), ["mask", "hash"])
         got = got.select("doc_id", "item_id", (F.col("pos") - F.col("at")).alias("shift"), "w", "item")
         got = got.select("doc_id", "item_id", "shift", F.size("item").alias("n"), F.inline(overlap(F.col("w"), F.col("item"), F.col("shift"))))
         got = got.where(100 * F.col("best") >= PERCENT * F.least("n", F.lit(LEAST)))

@@ -149,6 +149,36 @@ def test_decontamination_tolerates_substitutions(spark, empty):
     assert decontaminate.report(empty, items).count() == 0 and decontaminate.report(docs, items.limit(0)).count() == 0
 
 
+def allowed(n, unequal):
+    """Every (length, unequal places): up to ``unequal`` of n words are others or beyond an end."""
+    for p in range(unequal + 1):
+        for q in range(unequal + 1 - p):
+            yield from ((n - p - q, set(c)) for c in combinations(range(n - p - q), unequal - p - q))
+
+
+def test_seeds_hit_every_allowed_pattern():
+    def hit(masks, length, bad):
+        return any(all(k + i not in bad for i, one in enumerate(m) if one == "1") for m in masks for k in range(length - len(m) + 1))
+
+    assert all(hit(decontaminate.MASKS, *x) for x in allowed(12, 3))
+    assert all(hit(decontaminate.SHORT_MASKS, *x) for n in range(8, 12) for x in allowed(n, n - -(-75 * n // 100)))
+    for masks in (decontaminate.MASKS, decontaminate.SHORT_MASKS):
+        assert all(len(m) == len(masks[0]) and m[0] == m[-1] == "1" for m in masks)
+
+
+def test_decontamination_finds_regular_substitutions(spark):
+    items, rows = [], []
+    for n in (8, 10, 11, 12, 15, 30, 50):
+        words = [f"i{n}word{k}" for k in range(n)]
+        items.append((n, " ".join(words)))
+        rows += [(n * 10 + o, "before it " + " ".join("other" if k % 4 == o else w for k, w in enumerate(words)) + " after it") for o in range(4)]
+    want = {(i, i // 10) for i, _ in rows if i // 10 >= 12 or 100 * sum(k % 4 != i % 10 for k in range(i // 10)) >= 75 * (i // 10)}
+    rows += [(1, " ".join(items[3][1].split()[3:])), (2, " ".join(items[0][1].split()[:6]))]
+    want |= {(1, 12), (2, 8)}
+    docs, held = spark.createDataFrame(rows, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string")
+    assert {(r.doc_id, r.item_id) for r in decontaminate.report(docs, held).collect()} == want
+
+
 def test_pivot_search_is_exact(spark):
     r = np.random.default_rng(2)
     v = r.normal(0, 0.2, (400, 8))
