@@ -3,7 +3,9 @@
 Pre-tokens of the texts of a block that the worker doesn't know yet become rows
 (word, position, token).  A recursive query joins neighbouring rows with the merge
 table, contracts in every word the leftmost pair of the lowest rank, and goes on with
-the words that still changed, until none does (the fixpoint).  Ordered aggregation then
+the words that still changed, until none does (the fixpoint).  The recursion keeps its
+turns, so words of more than ``LONG_BYTES`` bytes go to the fixpoint one by one in rounds
+that replace their table (``ROUND``) and may spill to disk.  Ordered aggregation then
 gives each word's ids and, over the vocabulary's bytes, its decoding.  A document is
 the concatenation of its words; a bounded table of words is kept per worker.
 
@@ -17,6 +19,7 @@ from __future__ import annotations
 import base64
 import hashlib
 import re
+import tempfile
 from functools import lru_cache
 
 import numpy as np
@@ -27,7 +30,10 @@ from pyspark.sql import functions as F
 from . import arrowtext as at
 
 CACHE_WORDS = 500_000
+CACHE_BYTES = 64 << 20
 ROWS_A_QUERY = 40_000
+LONG_BYTES = 1000
+KEPT_ROWS = 2_000_000  # at most so many rows of all turns in one recursion
 
 #: Contract until fixpoint.  Positions stay dense and rows in order, so that a word's next
 #: token stands in the next row.
@@ -55,6 +61,29 @@ LEFT_OVER = """
 SELECT count(*) FROM (SELECT tok, lead(tok) OVER (PARTITION BY word ORDER BY pos) AS nxt FROM fixpoint) n
 JOIN merges m ON m.pair = n.tok::BIGINT * 1048576 + n.nxt
 """
+#: One round on one long word, rows (pos, tok) with dense positions: contracts the pairs of the
+#: lowest rank from left to right, up to the first whose token makes a pair of a lower rank with a
+#: neighbour (table forward), for that pair comes next.
+ROUND = """
+WITH ranked AS (
+    SELECT r.pos, r.tok, m.merged FROM (SELECT pos, tok, lead(tok) OVER (ORDER BY pos) AS nxt FROM run) r
+    LEFT JOIN merges m ON m.pair = r.tok::BIGINT * 1048576 + r.nxt),
+low AS (SELECT min(merged) AS low FROM ranked),
+flagged AS (SELECT pos, tok, low, merged IS NOT DISTINCT FROM low AS hit FROM ranked, low WHERE low IS NOT NULL),
+dealt AS (
+    SELECT pos, tok, low, hit AND (pos - coalesce(max(CASE WHEN NOT hit THEN pos END) OVER (ORDER BY pos ROWS UNBOUNDED PRECEDING), -1)) % 2 = 1 AS chosen
+    FROM flagged),
+beside AS (
+    SELECT *, CASE WHEN lag(chosen, 2) OVER (ORDER BY pos) THEN low ELSE lag(tok) OVER (ORDER BY pos) END AS bef, lead(tok, 2) OVER (ORDER BY pos) AS aft FROM dealt),
+stop AS (
+    SELECT coalesce(min(b.pos), 9223372036854775807) AS stop FROM (
+        SELECT pos, low, bef::BIGINT * 1048576 + low AS pair FROM beside WHERE chosen
+        UNION ALL SELECT pos, low, low::BIGINT * 1048576 + aft FROM beside WHERE chosen) b
+    JOIN forward f ON f.pair = b.pair AND f.merged < b.low),
+cut AS (SELECT pos, tok, low, chosen AND pos <= stop AS chosen FROM dealt, stop),
+kept AS (SELECT pos, CASE WHEN chosen THEN low ELSE tok END AS tok, coalesce(lag(chosen) OVER (ORDER BY pos), false) AS gone FROM cut)
+SELECT row_number() OVER (ORDER BY pos) - 1 AS pos, tok FROM kept WHERE NOT gone
+"""
 GATHER = """
 SELECT f.word, count(*) AS n, string_agg(f.tok::VARCHAR, ' ' ORDER BY f.pos) AS ids, string_agg(v.hex, '' ORDER BY f.pos) AS hex
 FROM fixpoint f JOIN vocabulary v ON v.tok = f.tok GROUP BY f.word
@@ -94,9 +123,12 @@ class RecursiveBpe:
         self.db.register("v", pa.table({"tok": pa.array(list(self.bytes_of), pa.int32()), "hex": [b.hex() for b in self.bytes_of.values()]}))
         self.db.execute("CREATE TABLE merges AS SELECT * FROM m")
         self.db.execute("CREATE TABLE vocabulary AS SELECT * FROM v")
+        self.db.execute("CREATE TABLE forward AS SELECT * FROM merges WHERE merged < greatest(pair // 1048576, pair % 1048576)")
         self.db.unregister("m")
         self.db.unregister("v")
         self.known: dict[str, tuple[int, str, bytes]] = {}
+        self.known_bytes = 0
+        self.spill = None
 
     def pieces(self, text: str) -> list[str]:
         if self.plain_split is not None and not _odd(text):
@@ -117,23 +149,49 @@ class RecursiveBpe:
         self.db.execute("CREATE OR REPLACE TEMP TABLE fixpoint AS " + CONTRACT.format(next_row=ROW_ORDER))
         if self.db.execute(LEFT_OVER).fetchall()[0][0]:
             self.db.execute("CREATE OR REPLACE TEMP TABLE fixpoint AS " + CONTRACT.format(next_row=SORTED))
+        self._gather(words)
+        self.db.unregister("start_rows")
+
+    def _contract_long(self, word: str) -> None:
+        if self.spill is None:
+            self.spill = tempfile.TemporaryDirectory(prefix="bpe")
+            self.db.execute(f"SET temp_directory = '{self.spill.name}'")
+        flat = np.frombuffer(word.encode("utf-8", "surrogatepass"), np.uint8)
+        self.db.register("start_rows", pa.table({"pos": pa.array(np.arange(len(flat))), "tok": pa.array(self.byte_id[flat])}))
+        self.db.execute("CREATE OR REPLACE TEMP TABLE run AS SELECT * FROM start_rows")
+        self.db.unregister("start_rows")
+        while True:
+            self.db.execute("CREATE OR REPLACE TEMP TABLE next_run AS " + ROUND)
+            if not self.db.execute("SELECT count(*) FROM next_run").fetchall()[0][0]:
+                break
+            self.db.execute("DROP TABLE run")
+            self.db.execute("ALTER TABLE next_run RENAME TO run")
+        self.db.execute("CREATE OR REPLACE TEMP TABLE fixpoint AS SELECT 0 AS word, pos, tok FROM run")
+        self._gather([word])
+        for name in ("run", "next_run", "fixpoint"):
+            self.db.execute(f"DROP TABLE {name}")
+
+    def _gather(self, words: list[str]) -> None:
         for w, n, ids, hexed in self.db.execute(GATHER).fetchall():
             self.known[words[w]] = (n, ids, bytes.fromhex(hexed))
-        self.db.unregister("start_rows")
 
     def learn(self, words: set[str]) -> None:
-        batch, rows = [], 0
+        batch, rows, kept = [], 0, 0
         for w in sorted(words, key=len):
             whole = w.encode("utf-8", "surrogatepass")
             rank = self.ranks.get(whole)
             if rank is not None:  # a pre-token that is a token stays whole
                 self.known[w] = (1, str(rank), self.bytes_of[rank])
                 continue
+            if len(whole) > LONG_BYTES:
+                self._contract_long(w)
+                continue
             batch.append(w)
             rows += len(whole)
-            if rows >= ROWS_A_QUERY:
+            kept += len(whole) * (len(whole) + 1) // 2
+            if rows >= ROWS_A_QUERY or kept >= KEPT_ROWS:
                 self._contract(batch)
-                batch, rows = [], 0
+                batch, rows, kept = [], 0, 0
         if batch:
             self._contract(batch)
 
@@ -143,9 +201,11 @@ class RecursiveBpe:
         words = set().union(*split) if split else set()
         fresh = {w for w in words if w not in self.known}
         if fresh:
-            if len(self.known) + len(fresh) > CACHE_WORDS:
+            if len(self.known) + len(fresh) > CACHE_WORDS or self.known_bytes > CACHE_BYTES:
                 self.known.clear()
+                self.known_bytes = 0
                 fresh = words
+            self.known_bytes += sum(map(len, fresh))
             self.learn(fresh)
         get = self.known.__getitem__
         return [list(map(get, s)) for s in split]

@@ -44,6 +44,21 @@ def test_byte_bpe_is_the_librarys(spark, odd, empty):
     assert byte_bpe.digests(empty, path).count() == 0
 
 
+def test_byte_bpe_of_long_words():
+    import random
+
+    import tiktoken
+
+    r = random.Random(5)
+    c = byte_bpe.RecursiveBpe(tok.path("byte_bpe_50k.tiktoken"), tok.PATTERN)
+    enc = tiktoken.Encoding("own", pat_str=tok.PATTERN, mergeable_ranks=c.ranks, special_tokens={})
+    texts = ["x" * 100_000, "日本語漢字" * 6700, "-=" * 3000 + "-", "".join(r.choices("etaoinshrdlu", k=4000)), "".join(r.choices("ab", k=3000))]
+    texts.append(" ".join("".join(r.choices("ab", k=900 + k)) for k in range(40)))  # many words below LONG_BYTES
+    for text, words in zip(texts, c.encode(texts)):
+        assert [int(i) for w in words for i in w[1].split(" ")] == enc.encode_ordinary(text)
+        assert b"".join(w[2] for w in words) == text.encode()
+
+
 def test_piece_counts_are_the_librarys(odd, empty):
     import random
 
