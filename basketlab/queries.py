@@ -196,16 +196,16 @@ def _mine(name: str, view: str, minsup: float, **options):
 
 
 _mine("mine_order_tags", "order_tags", 0.01)
-_mine("mine_doc_head", "doc_head", 0.02)
+_mine("mine_doc_words", "doc_word", 0.3)
 _mine("mine_order_brand", "order_brand", 0.0025)
 _mine("mine_user_day_events", "user_day_events", 0.0025)
 _mine("mine_open_orders", "open_order_tags", 0.02)
 _mine("mine_small_blocks", "order_brand", 0.01, block_bits=4096, w0=0)
-_mine("mine_eager_leaves", "doc_head", 0.03, write_policy="all_leaves")
-_mine("mine_eager_tops", "doc_head", 0.03, write_policy="top", repr="list")
-_mine("mine_bottom_up", "doc_head", 0.03, write_mode="bottom_up", cover="before")
-_mine("mine_frequent_only", "doc_head", 0.03, write_mode="frequent_only", prefer="low")
-_mine("mine_truncated", "doc_head", 0.03, max_levels_per_pass=3)
+_mine("mine_eager_leaves", "doc_word", 0.35, write_policy="all_leaves")
+_mine("mine_eager_tops", "doc_word", 0.35, write_policy="top", repr="list")
+_mine("mine_bottom_up", "doc_word", 0.35, write_mode="bottom_up", cover="before")
+_mine("mine_frequent_only", "doc_word", 0.35, write_mode="frequent_only", prefer="low")
+_mine("mine_truncated", "doc_word", 0.35, max_levels_per_pass=3)
 _mine("mine_pairs_by_join", "user_day_events", 0.01, pair_method="join")
 _mine("mine_pairs_by_bitmap", "user_day_events", 0.01, pair_method="intersect")
 
@@ -356,7 +356,7 @@ def _baseline(name: str, f, view: str, minsup: float):
 
 _baseline("apriori_order_tags", bl.apriori, "order_tags", 0.02)
 _baseline("clique_order_tags", bl.clique_tidlist, "order_tags", 0.02)
-_baseline("column_wise_doc_head", bl.column_wise, "doc_head", 0.05)
+_baseline("column_wise_doc_words", bl.column_wise, "doc_word", 0.4)
 _baseline("bitvector_order_brand", bl.bitvector, "order_brand", 0.01)
 _baseline("fp_growth_order_tags", bl.fp_growth, "order_tags", 0.02)
 
@@ -399,9 +399,9 @@ def maximal_itemsets(spark, sf_dir):
     return rules.maximal(family(spark, sf_dir, "order_tags", 0.02).itemsets())
 
 
-@query(duck_frequent("doc_head", 0.03) + "SELECT level, itemset, support FROM f WHERE NOT EXISTS (SELECT 1 FROM f g WHERE g.level = f.level + 1 AND g.support = f.support AND list_has_all(g.items, f.items))")
+@query(duck_frequent("doc_word", 0.35) + "SELECT level, itemset, support FROM f WHERE NOT EXISTS (SELECT 1 FROM f g WHERE g.level = f.level + 1 AND g.support = f.support AND list_has_all(g.items, f.items))")
 def closed_itemsets(spark, sf_dir):
-    return rules.closed(family(spark, sf_dir, "doc_head", 0.03).itemsets())
+    return rules.closed(family(spark, sf_dir, "doc_word", 0.35).itemsets())
 
 
 @query(duck_frequent("order_tags", 0.02) + "SELECT level, itemset, support FROM f WHERE level >= 2 ORDER BY support DESC, itemset LIMIT 50")
@@ -527,9 +527,9 @@ def support_rollup(spark, sf_dir):
     return _slices(spark, sf_dir).rollup(F.col("r_name").alias("region"), F.col("c_mktsegment").alias("segment")).agg(F.count("*").alias("support"))
 
 
-@query(f"SELECT tid::BIGINT AS tid, item FROM ({bk.duck_view('doc_head')}) v")
+@query(f"SELECT tid::BIGINT AS tid, item FROM ({bk.duck_view('doc_word')}) v")
 def doc_words(spark, sf_dir):
-    return bk.view(spark, sf_dir, "doc_head")
+    return bk.view(spark, sf_dir, "doc_word")
 
 
 @query(f"SELECT tid::BIGINT AS tid, string_agg(item, ',' ORDER BY item) AS items FROM ({bk.duck_view('user_day_events')}) v GROUP BY tid")
