@@ -506,7 +506,8 @@ class Join:
         node = docs.where("node is not null").join(comp, "node", "left").withColumn("comp", F.coalesce("comp", "node")).select("doc_id", "size", "comp")
         several = node.groupBy("doc_id").agg(F.min("comp").alias("b"), F.max("comp").alias("a")).where("doc_id is not null and a <> b")
         if several.limit(1).count():
-            again = components(several.select("a", "b")).select(F.col("node").alias("comp"), F.col("comp").alias("joined"))
+            links = node.join(several.select("doc_id", "b"), "doc_id").select(F.col("comp").alias("a"), "b").where("a <> b")
+            again = components(links).select(F.col("node").alias("comp"), F.col("comp").alias("joined"))
             node = node.join(again, "comp", "left").withColumn("comp", F.coalesce("joined", "comp")).drop("joined")
         least = node.groupBy("comp").agg(F.min("doc_id").alias("component_id"))
         full = node.join(least, "comp").select("doc_id", F.col("size").alias("n_shingles"), F.when(F.col("doc_id").isNotNull(), F.col("component_id")).alias("component_id"))
@@ -523,5 +524,8 @@ def one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     once where rows repeat; rows without doc_id stay.  The input's columns."""
     found = join(docs, id_col, text_col)
     gone = found.where("component_id <> doc_id").select(F.col("doc_id").alias(id_col)).distinct()
-    once = docs.join(gone, id_col, "left_anti")
-    return once.select(*docs.columns)
+    kept = docs.join(gone, id_col, "left_anti")
+    again = found.where("doc_id is not null").groupBy(F.col("doc_id").alias(id_col)).count().where("count > 1").select(id_col)
+    first = Window.partitionBy(id_col).orderBy(text_col)
+    once = kept.join(again, id_col, "left_semi").withColumn("_row", F.row_number().over(first)).where("_row = 1")
+    return kept.join(again, id_col, "left_anti").select(*docs.columns).unionByName(once.select(*docs.columns))

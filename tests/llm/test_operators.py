@@ -136,6 +136,15 @@ def test_components_end_as_stars(spark):
         assert sorted(got) == sorted(root.items())
 
 
+def test_repeated_rows_leave_one_of_each(spark):
+    texts = [" ".join(f"{c}{k}" for k in range(20)) for c in "abcd"]
+    rows = [(1, texts[0]), (1, texts[0]), (2, texts[0]), (5, texts[1]), (5, texts[2]), (5, texts[3]), (6, texts[1]), (7, texts[2]), (8, texts[3]), (9, ""), (9, ""), (None, texts[0]), (None, texts[0])]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    got = {(x.doc_id, x.component_id) for x in jaccard_join.join(docs).collect()}
+    assert got == {(1, 1), (2, 1), (5, 5), (6, 5), (7, 5), (8, 5), (9, 9), (None, None)}
+    assert sorted(x.doc_id or 0 for x in jaccard_join.one_of_each(docs).collect()) == [0, 0, 1, 5, 9]
+
+
 def test_rtree_loses_no_pair():
     r = np.random.default_rng(4)
     base = [np.unique(r.integers(0, 2**63, int(n)).astype(np.uint64)) for n in (60, 70, 120, 130, 9)]
