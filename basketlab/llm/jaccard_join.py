@@ -5,23 +5,31 @@ shingles by hash group.  For two sets the overlap is at most the sum of the coor
 minima of their points, so points whose sum is too small need no look at the sets.
 
 Plan
-1. One pass over the texts gives each document its set's size and fingerprint, and the
-   shingles that a fixed share of some block's documents hold (any shingle that frequent
-   over all documents is that frequent in a block); their number is bounded by the share.
-   Copies share a fingerprint: from here on a set is one *node*.
-2. Of each node the shingles of its prefix - the quarter that any partner must meet, rare
-   ones first - are rows (shingle, node, size).  Frequent shingles come last, so that a
-   passage in a third of all documents stays out of the prefixes.
-3. Along each shingle's rows, ordered by size, a node meets its predecessor and its first.
-   Its most frequent such partner is verified on the full sets: groups of near copies
-   become components without looking at all their pairs.
-4. Shingles whose nodes still lie in more than one component go, block by block, into
-   R-trees of the nodes' points; a search meets only pairs of different components whose
-   bound reaches the threshold.  These are verified on the full sets as well, so that no
-   link between different components is lost.
-5. Components: alternating stars with checkpoints; nothing is collected.
-
-The order of shingles (step 2) changes cost, never results.
+1. One pass over the texts gives each document its set's size, fingerprint and point, and
+   the counts of all shingles in a hashed table of fixed size.  Copies share a fingerprint:
+   from here on a set is one *node*.
+2. The counts order the shingles, rare ones first, alike for all documents.  Of a linked pair
+   the smaller set's first shingles (its *index* part) meet the larger set's first shingles
+   (its *probe* part); only those are rows (shingle, node).  A passage that many documents
+   share comes last and so stays out of them.
+3. Sorted by size, every row of a shingle meets the last index row before it: a chain that
+   joins all nodes which the shingle could link.  Chains form *clusters*.
+4. An R-tree of a cluster's points keeps the pairs whose bound reaches the threshold; what
+   hangs together by such pairs is a *family*.  Only spanning edges leave the task.
+5. A family's sets go to one task, once.  R-trees give each node its candidates of other
+   components, which are verified on the whole sets at once and joined in place: spanning
+   links leave the task, whatever the number of pairs.
+6. Components by alternating stars with checkpoints; nothing is collected.
+
+Large groups.  A cluster of over ``TREE_NODES`` nodes is searched by its shingles' lists
+instead, and a list of over ``TREE_NODES`` keeps its chain.  A family of over
+``FAMILY_NODES`` nodes or ``FAMILY_SHINGLES`` shingles is dealt into salted blocks, linked,
+contracted and dealt anew; what is then still apart - nodes of shingles whose list holds more
+than one component - is solved as smaller families, and where these are still too large,
+every two blocks meet once.  A shingle of over ``HOT_ROWS`` rows is chained in salted parts.
+
+The table of counts and all these limits change cost, never results.  Sets are compared by
+64-bit hashes of their shingles.
 
 Nulls and texts without words have empty sets, size 0, and are their own component; a row
 whose doc_id is null gets a null component.  Repeated rows of a doc_id give repeated results;
@@ -43,14 +51,17 @@ from . import arrowtext as at
 
 WIDTH = 5
 PERCENT = 75
-FREQUENT_SHARE = 0.002
-FREQUENT_LEAST = 8
 RTREE_FANOUT = 16
 MOST_GROUPS = 1 << 16
-TREE_BYTES = 64 << 20  # of points in a tree; more points are folded to fewer groups
-CLUSTER_NODES = 1 << 14
-HOT_BLOCK = 4096  # nodes of one shingle that one tree holds
-SEND_IDS = 1_000_000  # at most so many node ids go to the executors as a filter (8 MB)
+TREE_BYTES = 32 << 20  # of points in a tree; more points are folded to fewer groups
+TREE_NODES = 1 << 12  # of points in a tree
+FAMILY_NODES = 1 << 10
+FAMILY_SHINGLES = 1 << 22  # 32 MB of hashes
+SALTED_TURNS = 2
+HOT_ROWS = 1 << 16  # of a shingle, beyond the counts that chance gives it
+COUNT_BITS = 22
+SLICE = 1 << 14
+SEND_IDS = 1_000_000  # at most so many document ids are broadcast (8 MB of ids); beyond, a join
 
 _SALTS = at.mix64(np.arange(1, 65, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)) | np.uint64(1)
 
@@ -84,7 +95,7 @@ def sets_of(column, width: int, seed: int):
 
 def groups_for(n: int) -> int:
     """Coordinates of a point: a power of two near a quarter of the set's size.  That parts
-    unrelated texts; what remains is verified on the sets, which a cluster gets once."""
+    unrelated texts; what remains is verified on the sets, which a family gets once."""
     g = 16
     while g < MOST_GROUPS and g * 4 < n:
         g *= 2
@@ -118,37 +129,45 @@ def least_sum(p: np.ndarray, q: np.ndarray) -> np.ndarray:
     return np.minimum(p, q).sum(-1, dtype=np.int64)
 
 
-def packed(s: np.ndarray) -> bytes:
-    """A sorted set by the upper five bytes of its hashes."""
-    return np.ascontiguousarray((s >> np.uint64(24)).astype(">u8").view(np.uint8).reshape(-1, 8)[:, 3:]).tobytes()
+def reaches(shared, a, b, percent: int):
+    return 100 * shared >= percent * (a + b - shared)
 
 
-def unpacked(raw: bytes) -> np.ndarray:
-    b = np.zeros((len(raw) // 5, 8), np.uint8)
-    b[:, 3:] = np.frombuffer(raw, np.uint8).reshape(-1, 5)
-    return b.reshape(-1).view(">u8").astype(np.uint64)
+def fingerprint(s: np.ndarray) -> tuple[int, int]:
+    fp = hashlib.blake2b(s.tobytes(), digest_size=16).digest()
+    return int.from_bytes(fp[:8], "little", signed=True), int.from_bytes(fp[8:], "little", signed=True)
 
 
-def reaches(shared, a, b, percent: int):
-    return 100 * shared >= percent * (a + b - shared)
+def prefix_lengths(n: int, percent: int) -> tuple[int, int]:
+    """(index part, probe part) of a set of n: a pair that reaches the threshold shares at least
+    2p/(100+p) of the smaller and p/100 of the larger set, so their parts have one in common."""
+    return n - -(-2 * percent * n // (100 + percent)) + 1, n - -(-percent * n // 100) + 1
 
 
 class RTree:
     """Bulk-loaded R-tree over points; answers which points' bound reaches the threshold."""
 
-    def __init__(self, points: np.ndarray, size: np.ndarray, comp: np.ndarray):
-        order = self._tile(np.arange(len(points)), points)
-        self.points, self.size, self.comp, self.order = points[order], size[order], comp[order], order
+    def __init__(self, points: np.ndarray, size: np.ndarray, label: np.ndarray):
+        self.order = self._tile(np.arange(len(points)), points)
+        self.points, self.size = points[self.order], size[self.order]
         self.levels = []
-        lo, hi, top = self.points, self.points, (self.size, self.size, self.comp, self.comp)
+        peak, least, most = self.points, self.size, self.size
         while True:
-            cut = np.arange(0, len(lo), RTREE_FANOUT)
-            hi = np.maximum.reduceat(hi, cut)
-            lo = hi
-            top = (np.minimum.reduceat(top[0], cut), np.maximum.reduceat(top[1], cut), np.minimum.reduceat(top[2], cut), np.maximum.reduceat(top[3], cut))
-            self.levels.append((hi, *top))
+            cut = np.arange(0, len(peak), RTREE_FANOUT)
+            peak, least, most = np.maximum.reduceat(peak, cut), np.minimum.reduceat(least, cut), np.maximum.reduceat(most, cut)
+            self.levels.append((peak, least, most))
             if len(cut) <= 1:
                 break
+        self.relabel(label)
+
+    def relabel(self, label: np.ndarray) -> None:
+        """Take the components as they are now: a subtree of one component is passed over by it."""
+        self.ranges = []
+        low = high = label[self.order]
+        for _ in self.levels:
+            cut = np.arange(0, len(low), RTREE_FANOUT)
+            low, high = np.minimum.reduceat(low, cut), np.maximum.reduceat(high, cut)
+            self.ranges.append((low, high))
 
     @staticmethod
     def _tile(idx: np.ndarray, points: np.ndarray) -> np.ndarray:
@@ -165,55 +184,109 @@ class RTree:
             stack += [i[half:], i[:half]]
         return np.concatenate(out)
 
-    def search(self, p: np.ndarray, n: int, comp: int, percent: int) -> np.ndarray:
-        """Positions (in the order given) whose bound with (p, n) reaches the threshold,
-        other than those of the component ``comp``."""
+    def search(self, p: np.ndarray, n: int, own: int, percent: int) -> np.ndarray:
+        """Positions (in the order given) whose bound with (p, n) reaches the threshold, but for
+        subtrees that lie in the component ``own``."""
         live = np.arange(len(self.levels[-1][0]))
         for depth in range(len(self.levels) - 1, -1, -1):
-            peak, least, most, c0, c1 = self.levels[depth]
+            peak, least, most = self.levels[depth]
+            low, high = self.ranges[depth]
+            live = live[~((low[live] == own) & (high[live] == own))]
             bound = np.minimum(least_sum(peak[live], p), np.minimum(most[live], n))
-            ok = reaches(bound, n, least[live], percent) & ~((c0[live] == comp) & (c1[live] == comp))
-            live = (live[ok][:, None] * RTREE_FANOUT + np.arange(RTREE_FANOUT)).ravel()
+            live = live[reaches(bound, n, least[live], percent)]
+            live = (live[:, None] * RTREE_FANOUT + np.arange(RTREE_FANOUT)).ravel()
             live = live[live < (len(self.levels[depth - 1][0]) if depth else len(self.points))]
             if not len(live):
                 return live
-        ok = (self.comp[live] != comp) & reaches(least_sum(self.points[live], p), n, self.size[live], percent)
-        return self.order[live[ok]]
-
-
-def cross_pairs(node: np.ndarray, size: np.ndarray, comp: np.ndarray, points: list, percent: int):
-    """Pairs (i, j) of different components whose bound reaches the threshold.  Points are taken
-    by their number of groups; sets whose sizes may match lie in one class or in neighbours."""
-    classes: dict[int, list[int]] = {}
-    for i, p in enumerate(points):
-        classes.setdefault(len(p), []).append(i)
-    order = sorted(classes)
-    for k, g in enumerate(order):
-        own = np.array(classes[g])
-        small = max(16, min(g, 1 << max(4, (TREE_BYTES // len(own)).bit_length() - 1)))
+        bound = np.minimum(least_sum(self.points[live], p), np.minimum(self.size[live], n))
+        return self.order[live[reaches(bound, n, self.size[live], percent)]]
+
+
+class Labels:
+    """Components of a group's positions; the smaller one takes the label of the larger."""
+
+    def __init__(self, comp: np.ndarray):
+        self.of = np.unique(comp, return_inverse=True)[1].astype(np.int64)
+        order = np.argsort(self.of, kind="stable")
+        self.members = dict(enumerate(np.split(order, np.flatnonzero(np.diff(self.of[order])) + 1)))
+
+    def join(self, i: int, j: int) -> bool:
+        a, b = int(self.of[i]), int(self.of[j])
+        if a == b:
+            return False
+        if len(self.members[a]) < len(self.members[b]):
+            a, b = b, a
+        self.of[self.members[b]] = a
+        self.members[a] = np.concatenate([self.members[a], self.members.pop(b)])
+        return True
+
+
+def spanning(size: np.ndarray, comp: np.ndarray, points: list, percent: int, shared=None):
+    """Pairs (i, j) that join the components of a group: all that reach the threshold by their
+    bound or, given ``shared(i, js)``, by that overlap, but for pairs already joined.  Points are
+    taken by their number of groups; a tree of smaller points is asked with larger ones folded."""
+    labels = Labels(comp)
+    dims = np.array([len(p) for p in points])
+    for g in np.unique(dims):
+        own = np.flatnonzero(dims == g)
+        small = max(16, min(int(g), 1 << max(4, (TREE_BYTES // len(own)).bit_length() - 1)))
         flat = np.array([folded(points[i], small) for i in own])
-        tree = RTree(flat, size[own], comp[own]) if len(own) > 48 else None
-
-        def search(p, i, after):
-            if tree is not None:
-                found = tree.search(p, int(size[i]), int(comp[i]), percent)
-                return own[found[found >= after]]
-            rest = own[after:]
-            ok = (comp[rest] != comp[i]) & reaches(np.minimum(least_sum(flat[after:], p), np.minimum(size[rest], size[i])), size[i], size[rest], percent)
-            return rest[ok]
-
-        for x, i in enumerate(own):
-            for j in search(flat[x], i, x + 1):
-                yield int(i), int(j)
-        for larger in order[k + 1 :]:
-            # Next to a class cut short by MOST_GROUPS any size may follow; else only the next one.
-            if larger > 2 * g:
-                break
-            for i in classes[larger]:
-                for j in search(folded(points[i], small), i, 0):
+        tree, joined = RTree(flat, size[own], labels.of[own]), 0
+        place = np.full(len(size), -1)
+        place[own] = np.arange(len(own))
+        asking = np.flatnonzero((dims >= g) & (percent * size <= 100 * size[own].max()))
+        for at_, i in enumerate(asking):
+            if len(labels.members) == 1:
+                return
+            if joined and at_ % 64 == 0:
+                tree.relabel(labels.of[own])
+                joined = 0
+            p = flat[place[i]] if place[i] >= 0 else folded(points[i], small)
+            js = own[tree.search(p, int(size[i]), int(labels.of[i]), percent)]
+            js = js[(labels.of[js] != labels.of[i]) & ((dims[i] > g) | (js > i))]
+            if len(js) and shared is not None:
+                js = js[reaches(shared(i, js), size[i], size[js], percent)]
+            for j in js:
+                if labels.join(int(i), int(j)):
+                    joined += 1
                     yield int(i), int(j)
 
 
+class Overlaps:
+    """Overlaps of one set with many, over the dense numbers of a group's shingles."""
+
+    def __init__(self, sets: list):
+        self.start = np.r_[0, np.cumsum([len(s) for s in sets])]
+        values, self.dense = np.unique(np.concatenate(sets), return_inverse=True)
+        self.mark = np.zeros(len(values), bool)
+
+    def __call__(self, i: int, js: np.ndarray) -> np.ndarray:
+        own = self.dense[self.start[i] : self.start[i + 1]]
+        self.mark[own] = True
+        out = np.array([np.count_nonzero(self.mark[self.dense[self.start[j] : self.start[j + 1]]]) for j in js])
+        self.mark[own] = False
+        return out
+
+
+def grouped(batches, n_key: int):
+    """Rows of sorted batches by their first ``n_key`` columns: (key, columns as lists)."""
+    key, held = None, []
+    for b in at.sub_batches(batches, 512):
+        for row in zip(*(c.to_pylist() for c in b.columns)):
+            if row[:n_key] != key:
+                if held:
+                    yield key, list(zip(*held))
+                key, held = row[:n_key], []
+            held.append(row[n_key:])
+    if held:
+        yield key, list(zip(*held))
+
+
+def edge_batch(pairs: list) -> pa.RecordBatch:
+    flat = np.array(pairs, np.int64).reshape(-1, 2)
+    return pa.RecordBatch.from_arrays([pa.array(flat[:, 0]), pa.array(flat[:, 1])], names=["a", "b"])
+
+
 def components(edges: DataFrame) -> DataFrame:
     """(node, comp) of every node of ``edges`` (a, b): comp is its component's smallest node.
     Alternating large and small stars; each round is checkpointed."""
@@ -237,218 +310,250 @@ def components(edges: DataFrame) -> DataFrame:
 class Join:
     """The steps of the plan; ``run`` gives one row per document."""
 
-    def __init__(self, docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = WIDTH, percent: int = PERCENT):
+    def __init__(self, docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = WIDTH, percent: int = PERCENT, family_nodes: int = FAMILY_NODES, tree_nodes: int = TREE_NODES, hot_rows: int = HOT_ROWS):
         self.spark = docs.sparkSession
         self.docs = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
         self.width, self.percent, self.seed = width, percent, 0
+        self.family_nodes, self.tree_nodes, self.hot_rows = family_nodes, tree_nodes, hot_rows
 
     def scan(self) -> DataFrame:
-        """kind 0: (doc_id, size, node, check, point) of documents; kind 1: frequent shingles
-        as (node = shingle, size = rows)."""
+        """kind 0: (doc_id, size, node, check, point) of documents; kind 1: a task's counts of
+        shingles, in slices (node = slice, point = counts)."""
         width, seed = self.width, self.seed
 
         def run(batches):
             seen: set = set()
-            for b in at.sub_batches(batches, 8192):
-                size, node, check, pts, tokens = [], [], [], [], []
+            counts, waiting, held = np.zeros(1 << COUNT_BITS, np.uint32), [], 0
+            for b in at.sub_batches(batches, 2048):
+                size, node, check, pts = [], [], [], []
                 for s in sets_of(b.column(1), width, seed):
                     size.append(len(s))
                     if not len(s):
                         node.append(None), check.append(None), pts.append(None)
                         continue
-                    fp = hashlib.blake2b(s.tobytes(), digest_size=16).digest()
-                    node.append(int.from_bytes(fp[:8], "little", signed=True))
-                    check.append(int.from_bytes(fp[8:], "little", signed=True))
-                    pts.append(point_bytes(point(s)) if fp not in seen else None)
-                    if fp not in seen:
-                        tokens.append(s)
-                        if len(seen) < 200_000:
-                            seen.add(fp)
-                n = len(size)
-                yield pa.RecordBatch.from_arrays([pa.array([0] * n, pa.int32()), b.column(0), pa.array(size, pa.int64()), pa.array(node, pa.int64()), pa.array(check, pa.int64()), pa.array(pts, pa.binary())], names=["kind", "doc_id", "size", "node", "check", "point"])
-                if tokens:
-                    value, count = np.unique(np.concatenate(tokens), return_counts=True)
-                    ok = count >= max(FREQUENT_LEAST, FREQUENT_SHARE * n)
-                    m = int(ok.sum())
-                    none = pa.nulls(m, pa.int64())
-                    yield pa.RecordBatch.from_arrays([pa.array([1] * m, pa.int32()), none, pa.array(count[ok].astype(np.int64)), pa.array(value[ok].view(np.int64)), none, pa.nulls(m, pa.binary())], names=["kind", "doc_id", "size", "node", "check", "point"])
+                    a, c = fingerprint(s)
+                    node.append(a), check.append(c)
+                    pts.append(point_bytes(point(s)) if a not in seen else None)
+                    if len(seen) < 200_000:
+                        seen.add(a)
+                    waiting.append((s >> np.uint64(64 - COUNT_BITS)).astype(np.uint32))
+                    held += len(s)
+                    if held > 1 << 20:
+                        counts += np.bincount(np.concatenate(waiting), minlength=len(counts)).astype(np.uint32)
+                        waiting, held = [], 0
+                yield pa.RecordBatch.from_arrays([pa.array([0] * len(size), pa.int32()), b.column(0), pa.array(size, pa.int64()), pa.array(node, pa.int64()), pa.array(check, pa.int64()), pa.array(pts, pa.binary())], names=["kind", "doc_id", "size", "node", "check", "point"])
+            if held:
+                counts += np.bincount(np.concatenate(waiting), minlength=len(counts)).astype(np.uint32)
+            slices = [(i, counts[i * SLICE : (i + 1) * SLICE]) for i in range(len(counts) // SLICE)]
+            slices = [(i, point_bytes(c.astype(np.uint8 if c.max() < 256 else np.uint32))) for i, c in slices if c.any()]
+            m = len(slices)
+            none = pa.nulls(m, pa.int64())
+            yield pa.RecordBatch.from_arrays([pa.array([1] * m, pa.int32()), none, none, pa.array([i for i, _ in slices], pa.int64()), none, pa.array([c for _, c in slices], pa.binary())], names=["kind", "doc_id", "size", "node", "check", "point"])
 
         return self.docs.mapInArrow(run, "kind int, doc_id long, size long, node long, check long, point binary")
 
-    def prefixes(self, frequent: np.ndarray) -> DataFrame:
-        """(shingle, node, size): the shingles that any partner of a node must meet."""
-        width, seed, percent = self.width, self.seed, self.percent
-        held = self.spark.sparkContext.broadcast(frequent)
+    def ranks(self, scan: DataFrame) -> tuple[np.ndarray, float]:
+        """Of every counter its count's rank, an eighth of an octave a step (4 MB in all, whatever
+        the input), and the rank that chance gives: four times the median."""
+
+        def run(batches):
+            i, total = None, None
+            for b in batches:
+                for k, raw in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
+                    if k != i:
+                        if i is not None:
+                            yield done(i, total)
+                        i, total = k, np.zeros(SLICE, np.uint64)
+                    total += point_of(raw)
+            if i is not None:
+                yield done(i, total)
+
+        def done(i, total):
+            rank = np.minimum(255, np.floor(8 * np.log2(total + 1.0))).astype(np.uint8)
+            return pa.RecordBatch.from_arrays([pa.array([i], pa.int64()), pa.array([rank.tobytes()], pa.binary())], names=["i", "rank"])
+
+        slices = scan.where("kind = 1").select(F.col("node").alias("i"), "point").repartition(F.col("i")).sortWithinPartitions("i")
+        out = np.zeros(1 << COUNT_BITS, np.uint8)
+        for i, raw in slices.mapInArrow(run, "i long, rank binary").collect():
+            out[i * SLICE : (i + 1) * SLICE] = np.frombuffer(raw, np.uint8)
+        return out, float(np.median(out)) + 16
+
+    def prefixes(self, ranks: np.ndarray, chance: float) -> DataFrame:
+        """(shingle, salt, span, node) of the index and probe parts; span is twice the size, plus
+        one outside the index part.  Parts of hot shingles count as index whole."""
+        width, seed, percent, hot_rows = self.width, self.seed, self.percent, self.hot_rows
+        held = self.spark.sparkContext.broadcast(ranks)
+        octaves = np.exp2(np.arange(256) / 8)
+        salts = np.where(np.arange(256) > chance, np.ceil((octaves - 2 ** (chance / 8)) / hot_rows), 1).clip(1).astype(np.int64)
 
         def run(batches):
             seen: set = set()
-            hot = held.value
-            for b in at.sub_batches(batches, 2048):
-                sh, nd, sz = [], [], []
+            rank = held.value
+            for b in at.sub_batches(batches, 1024):
+                sh, sa, sp, nd, ln = [], [], [], [], []
                 for s in sets_of(b.column(0), width, seed):
-                    n = len(s)
-                    if not n:
+                    if not len(s):
                         continue
-                    fp = int.from_bytes(hashlib.blake2b(s.tobytes(), digest_size=16).digest()[:8], "little", signed=True)
-                    if fp in seen:
+                    node = fingerprint(s)[0]
+                    if node in seen:
                         continue
-                    if len(seen) < 1_000_000:
-                        seen.add(fp)
-                    k = n - -(-percent * n // 100) + 1
-                    if len(hot):
-                        i = np.searchsorted(hot, s)
-                        i[i == len(hot)] = 0
-                        often = hot[i] == s
-                        s = np.r_[s[~often], s[often]]
-                    sh.append(s[:k])
-                    nd += [fp] * k
-                    sz += [n] * k
+                    if len(seen) < 500_000:
+                        seen.add(node)
+                    index, probe = prefix_lengths(len(s), percent)
+                    r = rank[(s >> np.uint64(64 - COUNT_BITS)).astype(np.int64)]
+                    first = np.argsort(r, kind="stable")[:probe]
+                    parts = salts[r[first]]
+                    span = np.full(probe, 2 * len(s), np.int32)
+                    span[index:] += parts[index:] == 1
+                    sh.append(s[first]), sp.append(span), nd.append(node), ln.append(probe)
+                    sa.append(np.where(parts > 1, 1 + node % parts, 0).astype(np.int32))
                 if sh:
-                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(sh).view(np.int64)), pa.array(nd, pa.int64()), pa.array(sz, pa.int32())], names=["shingle", "node", "size"])
+                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(sh).view(np.int64)), pa.array(np.concatenate(sa)), pa.array(np.concatenate(sp)), pa.array(np.repeat(np.array(nd, np.int64), ln))], names=["shingle", "salt", "span", "node"])
 
-        return self.docs.where("doc_id is not null").select("text").mapInArrow(run, "shingle long, node long, size int")
+        return self.docs.where("doc_id is not null").select("text").mapInArrow(run, "shingle long, salt int, span int, node long")
 
-    def sets(self, nodes: DataFrame) -> DataFrame:
-        """(node, members) of the nodes asked for; whole sets, packed.  One document of each
-        node is read again; the others are passed over by their ids."""
-        width, seed = self.width, self.seed
-        source = self.nodes.join(nodes.select("node").distinct(), "node", "left_semi").groupBy("node").agg(F.min("doc_id").alias("doc_id"))
-        asked = at.checkpointed(source)
-        few = asked.count() <= SEND_IDS
-        got = np.array([tuple(r) for r in asked.select("doc_id", "node").toLocalIterator()], np.int64).reshape(-1, 2) if few else np.zeros((0, 2), np.int64)
-        docs = self.docs
-        if not few:
-            docs = docs.join(asked.select("doc_id"), "doc_id", "left_semi").select("doc_id", "text")
-        held = self.spark.sparkContext.broadcast((np.sort(got[:, 0]), np.sort(got[:, 1])))
-
-        def known(values, x):
-            i = np.searchsorted(values, x)
-            i[i == len(values)] = 0
-            return values[i] == x if len(values) else np.zeros(len(x), bool)
-
-        def run(batches):
-            ids, want = held.value
-            for b in at.sub_batches(batches, 2048):
-                if few:
-                    b = b.filter(pa.array(known(ids, b.column(0).to_numpy(zero_copy_only=False))))
-                nd, mem = [], []
-                for s in sets_of(b.column(1), width, seed):
-                    if len(s):
-                        nd.append(int.from_bytes(hashlib.blake2b(s.tobytes(), digest_size=16).digest()[:8], "little", signed=True))
-                        mem.append(s)
-                ok = known(want, np.array(nd, np.int64)) if few else np.ones(len(nd), bool)
-                yield pa.RecordBatch.from_arrays([pa.array(np.array(nd, np.int64)[ok]), pa.array([packed(m) for m, k in zip(mem, ok) if k], pa.binary())], names=["node", "members"])
-
-        found = docs.where("doc_id is not null").mapInArrow(run, "node long, members binary")
-        return found.groupBy("node").agg(F.first("members").alias("members"))
-
-    def verified(self, pairs: DataFrame) -> DataFrame:
-        """Of the pairs (a, b) those whose sets reach the threshold, but for pairs that others
-        already connect.  Pairs that hang together form a cluster; a cluster's sets go to one
-        task once.  Clusters of more than CLUSTER_NODES are verified pair by pair."""
-        percent = self.percent
-        pairs = at.checkpointed(pairs.select("a", "b").distinct())
-        of = at.checkpointed(components(pairs).select("node", F.col("comp").alias("cluster")))
-        size = of.groupBy("cluster").agg(F.count("*").alias("nodes"))
-        of = at.checkpointed(of.join(size, "cluster"))
-        sets = self.sets(of.select("node"))
-        tagged = pairs.join(of.withColumnRenamed("node", "a"), "a")
-        small = tagged.where(F.col("nodes") <= CLUSTER_NODES).select("cluster", F.lit(1).alias("kind"), "a", "b", F.lit(None).cast("binary").alias("members"))
-        load = sets.join(of.where(F.col("nodes") <= CLUSTER_NODES), "node").select("cluster", F.lit(0).alias("kind"), F.col("node").alias("a"), F.col("node").alias("b"), "members")
-        dealt = small.unionByName(load).repartition(F.col("cluster")).sortWithinPartitions("cluster", "kind", "a", "b")
-
-        def within(batches):
-            held, key, root = {}, None, {}
-
-            def find(x):
-                while root.get(x, x) != x:
-                    root[x] = root.get(root[x], root[x])
-                    x = root[x]
-                return x
-
-            for b in at.sub_batches(batches, 2048):
-                out_a, out_b = [], []
-                for c, kind, x, y, m in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2).to_pylist(), b.column(3).to_pylist(), b.column(4)):
-                    if c != key:
-                        key, held, root = c, {}, {}
-                    if kind == 0:
-                        held[x] = unpacked(m.as_py())
-                        continue
-                    p, q = find(x), find(y)
-                    if p == q:
-                        continue
-                    s, t = held[x], held[y]
-                    if reaches(len(np.intersect1d(s, t, assume_unique=True)), len(s), len(t), percent):
-                        root[p] = q
-                        out_a.append(x), out_b.append(y)
-                yield pa.RecordBatch.from_arrays([pa.array(out_a, pa.int64()), pa.array(out_b, pa.int64())], names=["a", "b"])
-
-        found = dealt.select("cluster", "kind", "a", "b", "members").mapInArrow(within, "a long, b long")
-        large = tagged.where(F.col("nodes") > CLUSTER_NODES).select("a", "b")
-        if large.limit(1).count():
-            found = found.unionByName(self._one_by_one(large, sets))
-        return at.checkpointed(found)
-
-    def _one_by_one(self, pairs: DataFrame, sets: DataFrame) -> DataFrame:
+    def chains(self, rows: DataFrame) -> DataFrame:
+        """(shingle, a, b): every row of a shingle with the last index row before it whose size may
+        match.  Rows stream, sorted; of a hot shingle's parts the chains' ends come with b null."""
         percent = self.percent
-        left = sets.select(F.col("node").alias("a"), F.col("members").alias("of_a"))
-        right = sets.select(F.col("node").alias("b"), F.col("members").alias("of_b"))
 
         def run(batches):
-            for b in at.sub_batches(batches, 512):
-                ok = []
-                for x, y in zip(b.column(2), b.column(3)):
-                    x, y = unpacked(x.as_py()), unpacked(y.as_py())
-                    ok.append(bool(reaches(len(np.intersect1d(x, y, assume_unique=True)), len(x), len(y), percent)))
-                yield b.select([0, 1]).filter(pa.array(ok, pa.bool_()))
-
-        return pairs.join(left, "a").join(right, "b").select("a", "b", "of_a", "of_b").mapInArrow(run, "a long, b long")
-
-    def cross(self, rows: DataFrame) -> DataFrame:
-        """Pairs of different components that share a shingle and whose bound reaches the
-        threshold.  ``rows``: (shingle, part, node, size, comp, point); a (shingle, part) fits a task."""
-        percent = self.percent
-
-        def flush(node, size, comp, pts):
-            node, size, comp = np.array(node, np.int64), np.array(size, np.int64), np.array(comp, np.int64)
-            if len(node) < 2 or (comp == comp[0]).all():
-                return
-            for i, j in cross_pairs(node, size, comp, pts, percent):
-                yield min(node[i], node[j]), max(node[i], node[j])
-
-        def run(batches):
-            key, node, size, comp, pts, sent, out = None, [], [], [], [], set(), []
-
-            def emit(pairs):
-                for p in pairs:
-                    if p not in sent:
-                        if len(sent) > 500_000:
-                            sent.clear()
-                        sent.add(p)
-                        out.append(p)
-                        if len(out) >= 50_000:
-                            yield batch()
-
-            def batch():
-                a, b = zip(*out)
-                out.clear()
-                return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
-
+            last = [np.zeros(0, t) for t in (np.int64, np.int32, np.int32, np.int64)]
             for b in batches:
-                cols = [b.column(i).to_pylist() for i in range(6)]
-                for s, part, n, z, c, p in zip(*cols):
-                    if (s, part) != key:
-                        yield from emit(flush(node, size, comp, pts))
-                        key, node, size, comp, pts = (s, part), [], [], [], []
-                    if node and node[-1] == n:
-                        continue
-                    node.append(n), size.append(z), comp.append(c), pts.append(point_of(p))
-            yield from emit(flush(node, size, comp, pts))
-            if out:
-                yield batch()
+                if not b.num_rows:
+                    continue
+                sh, sa, sp, nd = (np.concatenate([x, b.column(i).to_numpy()]) for i, x in enumerate(last))
+                n, k = len(sh), len(last[0])
+                index = sp % 2 == 0
+                before = np.r_[-1, np.maximum.accumulate(np.where(index, np.arange(n), -1))[:-1]]
+                ok = (before >= 0) & (sh == sh[before]) & (sa == sa[before]) & (100 * (sp[before].astype(np.int64) // 2) >= percent * (sp.astype(np.int64) // 2))
+                ok[:k] = False
+                meets = np.flatnonzero(ok & (nd != nd[before]))
+                ends = np.flatnonzero(~ok & (sa > 0))
+                ends = ends[ends >= k]
+                yield pa.RecordBatch.from_arrays([pa.array(np.r_[sh[meets], sh[ends]]), pa.array(np.r_[nd[meets], nd[ends]]), pa.array(np.r_[nd[before[meets]], nd[ends]], mask=np.r_[np.zeros(len(meets), bool), np.ones(len(ends), bool)])], names=["shingle", "a", "b"])
+                i = np.flatnonzero(index)[-1:]
+                last = [x[i] for x in (sh, sa, sp, nd)]
+
+        dealt = rows.repartition(F.col("shingle"), F.col("salt")).sortWithinPartitions("shingle", "salt", "span", "node")
+        return dealt.mapInArrow(run, "shingle long, a long, b long")
+
+    def families(self, chains: DataFrame, scan: DataFrame) -> DataFrame:
+        """(node, family): what hangs together by pairs whose bound reaches the threshold."""
+        percent, most = self.percent, self.tree_nodes
+        ends = chains.where("b is null").withColumn("b", F.lag("a").over(Window.partitionBy("shingle").orderBy("a"))).where("b is not null")
+        edges = chains.where("b is not null").select("a", "b").unionByName(ends.select("a", "b"))
+        cluster = at.checkpointed(components(edges).select("node", F.col("comp").alias("cluster")))
+        size = cluster.groupBy("cluster").agg(F.count("*").alias("n"))
+        cluster = at.checkpointed(cluster.join(size, "cluster"))
+        wanted = scan.where("kind = 0 and point is not null").select("node", "size", "point")
+        points = wanted.join(cluster.select("node"), "node", "left_semi").groupBy("node").agg(F.first("size").alias("size"), F.first("point").alias("point"))
+        whole = cluster.where(F.col("n") <= most).select(F.lit(0).alias("list"), F.col("cluster").alias("key"), "node")
+        large = cluster.where(F.col("n") > most).select("node")
+        kept = None
+        if large.limit(1).count():
+            mine = chains.join(large.select(F.col("node").alias("a")), "a", "left_semi")
+            ends = mine.select("shingle", F.explode(F.array("a", "b")).alias("node")).where("node is not null").distinct()
+            longer = at.checkpointed(ends.groupBy("shingle").count().where(F.col("count") > most).select("shingle"))
+            lists = ends.join(longer, "shingle", "left_anti")
+            whole = whole.unionByName(lists.select(F.lit(1).alias("list"), F.col("shingle").alias("key"), "node"))
+            mine = mine.join(longer, "shingle", "left_semi")
+            apart = mine.where("b is null").withColumn("b", F.lag("a").over(Window.partitionBy("shingle").orderBy("a")))
+            kept = mine.where("b is not null").select("a", "b").unionByName(apart.where("b is not null").select("a", "b"))
+
+        def near(batches):
+            out = []
+            for _, (node, size, raw) in grouped(batches, 2):
+                if len(node) < 2:
+                    continue
+                for i, j in spanning(np.array(size, np.int64), np.arange(len(node)), [point_of(p) for p in raw], percent):
+                    out.append((node[i], node[j]))
+                if len(out) > 20_000:
+                    yield edge_batch(out)
+                    out = []
+            yield edge_batch(out)
+
+        dealt = whole.join(points, "node").repartition(F.col("list"), F.col("key")).sortWithinPartitions("list", "key", "node")
+        found = dealt.select("list", "key", "node", "size", "point").mapInArrow(near, "a long, b long")
+        found = found if kept is None else found.unionByName(kept)
+        return at.checkpointed(components(found).select("node", F.col("comp").alias("family")))
+
+    def linked(self, groups: DataFrame) -> DataFrame:
+        """Spanning links (a, b) within groups (family, part, node, doc_id, comp): each group's sets
+        meet in one task."""
+        width, seed, percent = self.width, self.seed, self.percent
 
-        dealt = rows.repartition(F.col("shingle"), F.col("part")).sortWithinPartitions("shingle", "part", "node")
-        return dealt.select("shingle", "part", "node", "size", "comp", "point").mapInArrow(run, "a long, b long")
+        def load(batches):
+            for b in at.sub_batches(batches, 256):
+                keep, members = [], []
+                for s, node in zip(sets_of(b.column(0), width, seed), b.column(3).to_pylist()):
+                    ok = len(s) > 0 and fingerprint(s)[0] == node
+                    keep.append(ok)
+                    if ok:
+                        members.append(s.tobytes())
+                rest = b.select([1, 2, 3, 4]).filter(pa.array(keep, pa.bool_()))
+                yield pa.RecordBatch.from_arrays([*rest.columns, pa.array(members, pa.binary())], names=["family", "part", "node", "comp", "members"])
+
+        def solve(batches):
+            out = []
+            for _, (node, comp, raw) in grouped(batches, 2):
+                first = [i for i in range(len(node)) if i == 0 or node[i] != node[i - 1]]
+                if len(first) > 1:
+                    sets = [np.frombuffer(raw[i], np.uint64) for i in first]
+                    size = np.array([len(s) for s in sets], np.int64)
+                    for i, j in spanning(size, np.array([comp[k] for k in first], np.int64), [point(s) for s in sets], percent, Overlaps(sets)):
+                        out.append((node[first[i]], node[first[j]]))
+                if len(out) > 20_000:
+                    yield edge_batch(out)
+                    out = []
+            yield edge_batch(out)
+
+        groups = at.checkpointed(groups)
+        asked = F.broadcast(groups) if groups.count() <= SEND_IDS else groups
+        texts = self.docs.join(asked, "doc_id").select("text", "family", "part", "node", "comp")
+        sets = texts.mapInArrow(load, "family long, part int, node long, comp long, members binary")
+        dealt = sets.repartition(F.col("family"), F.col("part")).sortWithinPartitions("family", "part", "node")
+        return at.checkpointed(dealt.mapInArrow(solve, "a long, b long"))
+
+    def links(self, family: DataFrame, nodes: DataFrame, chains: DataFrame) -> DataFrame:
+        """Spanning links of all families; large ones in turns."""
+        left = family.join(nodes, "node").select("family", "node", "doc_id", "size", F.col("node").alias("comp"))
+        found = None
+        for turn in range(SALTED_TURNS + 1):
+            left = at.checkpointed(left)
+            size = left.groupBy("family").agg(F.count("*").alias("n"), F.sum("size").alias("shingles"), F.min("comp").alias("x"), F.max("comp").alias("y")).where("x <> y")
+            blocks = F.ceil(F.greatest(F.col("n") / self.family_nodes, F.col("shingles") / FAMILY_SHINGLES)).cast("int")
+            sized = at.checkpointed(left.join(size.select("family", blocks.alias("k")), "family"))
+            small, large = sized.where("k <= 1").withColumn("part", F.lit(0)), sized.where("k > 1")
+            columns = ["family", "part", "node", "doc_id", "comp"]
+            more = bool(large.limit(1).count())
+            mine = F.pmod(F.xxhash64("node", F.lit(turn)), 2 * F.col("k")).cast("int")
+            if turn < SALTED_TURNS:
+                dealt = large.withColumn("part", 1 + mine)
+            else:  # every two blocks of half a group meet
+                met = F.transform(F.sequence(F.lit(0), 2 * F.col("k") - 1), lambda o: 1 + F.least(o, mine) * 2 * F.col("k") + F.greatest(o, mine))
+                dealt = large.withColumn("part", F.explode(met))
+            got = self.linked(small.select(*columns).unionByName(dealt.select(*columns)) if more else small.select(*columns))
+            found = got if found is None else found.unionByName(got)
+            if not more:
+                break
+            if turn < SALTED_TURNS:
+                left = self._apart(large, found, chains)
+        return found
+
+    def _apart(self, large: DataFrame, found: DataFrame, chains: DataFrame) -> DataFrame:
+        """Of large families the nodes in shingles' lists that still hold several components,
+        contracted and in families anew."""
+        now = components(found)
+        own = at.checkpointed(large.select("node", "doc_id", "size", "family").join(now, "node", "left").withColumn("comp", F.coalesce("comp", "node")))
+        if not own.groupBy("family").agg(F.min("comp").alias("x"), F.max("comp").alias("y")).where("x <> y").limit(1).count():
+            return own.where("false")
+        rows = chains.join(own.select(F.col("node").alias("a")), "a", "left_semi").select("shingle", F.explode(F.array("a", "b")).alias("node")).where("node is not null").distinct()
+        rows = rows.join(own.select("node", "comp"), "node")
+        mixed = rows.groupBy("shingle").agg(F.min("comp").alias("x"), F.max("comp").alias("y"), F.min("node").alias("head")).where("x <> y").select("shingle", "head")
+        edges = rows.join(mixed, "shingle").select(F.col("node").alias("a"), F.col("head").alias("b"))
+        again = components(edges).select("node", F.col("comp").alias("family"))
+        return own.drop("family").join(again, "node").select("family", "node", "doc_id", "size", "comp")
 
     def run(self) -> DataFrame:
         while True:
@@ -459,47 +564,15 @@ class Join:
                 break
             self.seed += 1  # two sets met in 64 bits: hash anew
             at.drop(self.spark, scanned)
-        self.nodes = docs.where("node is not null and doc_id is not null").select("node", "doc_id")
         slim = at.checkpointed(docs.select("doc_id", "size", "node"))
-        n_docs = docs.count()
-        often = scan.where("kind = 1").groupBy("node").agg(F.sum("size").alias("n")).where(F.col("n") >= max(2 * FREQUENT_LEAST, FREQUENT_SHARE * n_docs))
-        frequent = np.sort(np.array([r.node for r in often.select("node").collect()], np.int64).view(np.uint64))
-        by_shingle = Window.partitionBy("shingle").orderBy("size", "node")
-        keys = (
-            self.prefixes(frequent)
-            .withColumn("prev", F.lag("node").over(by_shingle)).withColumn("prev_size", F.lag("size").over(by_shingle))
-            .withColumn("head", F.first("node").over(by_shingle)).withColumn("head_size", F.first("size").over(by_shingle))
-            .withColumn("next", F.lead("node").over(by_shingle))
-            .where("(prev is not null and prev <> node) or (prev is null and next is not null)")
-        )
-        near = lambda node, size: F.when(100 * F.col(size) >= self.percent * F.col("size"), F.col(node))
-        keys, keyed = at.written(keys.select("shingle", "node", "size", near("prev", "prev_size").alias("prev"), near("head", "head_size").alias("head")))
-        meets = keys.where("prev is not null").select("node", F.col("prev").alias("other"), F.lit(0).alias("rank")).unionByName(
-            keys.where("head <> node").select("node", F.col("head").alias("other"), F.lit(1).alias("rank")))
-        best = meets.groupBy("node", "other").agg(F.count("*").alias("n"), F.max("rank").alias("rank")).groupBy("node").agg(F.max_by("other", F.struct("n", "rank", "other")).alias("other"))
-        linked = self.verified(best.select(F.least("node", "other").alias("a"), F.greatest("node", "other").alias("b")))
-        first = at.checkpointed(components(linked))
-        member = keys.select("shingle", "node", "size").join(first, "node", "left").withColumn("comp", F.coalesce("comp", "node"))
-        # Shingles that lie in more than one component; of those with the same nodes, one.
-        mark = F.xxhash64("node")
-        mixed = member.groupBy("shingle").agg(F.min("comp").alias("x"), F.max("comp").alias("y"), F.count("*").alias("n"), F.sum(mark.cast("decimal(38,0)")).alias("s"), F.bit_xor(F.xxhash64("node", F.lit(1))).alias("t"))
-        mixed = mixed.where("x <> y").groupBy("n", "s", "t").agg(F.min("shingle").alias("shingle")).select("shingle", "n")
-        rows = at.checkpointed(member.join(mixed, "shingle"))
-        at.drop(self.spark, keyed)
-        points = docs.where("point is not null").groupBy("node").agg(F.first("point").alias("point"))
-        more = self.verified(self.cross(self._blocks(rows).join(points, "node")))
+        chains, chained = at.written(self.chains(self.prefixes(*self.ranks(scan))))
+        family = self.families(chains, scan)
         at.drop(self.spark, scanned)
-        comp = components(linked.unionByName(more))
+        nodes = slim.where("doc_id is not null").join(family.select("node"), "node", "left_semi").groupBy("node").agg(F.min("doc_id").alias("doc_id"), F.first("size").alias("size"))
+        comp = components(self.links(family, nodes, chains))
+        at.drop(self.spark, chained)
         return self._answer(slim, comp)
 
-    def _blocks(self, rows: DataFrame) -> DataFrame:
-        """Cut hot shingles: of k blocks every two meet in one part (k(k-1)/2 parts of two
-        blocks); a shingle of up to HOT_BLOCK nodes is one part."""
-        k = F.ceil(F.col("n") / HOT_BLOCK).cast("int")
-        mine = F.pmod(F.xxhash64("node"), k).cast("int")
-        parts = F.when(k <= 1, F.array(F.lit(0))).otherwise(F.transform(F.sequence(F.lit(0), k - 1), lambda o: F.least(o, mine) * k + F.greatest(o, mine)))
-        return rows.withColumn("part", F.explode(parts))
-
     @staticmethod
     def _answer(docs: DataFrame, comp: DataFrame) -> DataFrame:
         """Component ids are smallest doc_ids.  Copies are one node; rows of one doc_id are linked."""

@@ -145,21 +145,68 @@ def test_repeated_rows_leave_one_of_each(spark):
     assert sorted(x.doc_id or 0 for x in jaccard_join.one_of_each(docs).collect()) == [0, 0, 1, 5, 9]
 
 
-def test_rtree_loses_no_pair():
-    r = np.random.default_rng(4)
-    base = [np.unique(r.integers(0, 2**63, int(n)).astype(np.uint64)) for n in (60, 70, 120, 130, 9)]
+def varied_sets(n, seed=4):
+    r = np.random.default_rng(seed)
+    base = [np.unique(r.integers(0, 2**63, int(k)).astype(np.uint64)) for k in (60, 70, 120, 130, 9)]
     sets = []
-    for k in range(300):
+    for k in range(n):
         b = base[k % 5]
-        keep = b[r.random(len(b)) > r.choice([0.02, 0.1, 0.2])]
-        sets.append(np.unique(np.r_[keep, r.integers(0, 2**63, int(r.integers(0, 12))).astype(np.uint64)]))
-    pts, size, comp = [jaccard_join.point(s) for s in sets], np.array([len(s) for s in sets]), r.integers(0, 90, 300)
-    got = {tuple(sorted(p)) for p in jaccard_join.cross_pairs(np.arange(300), size, comp, pts, 75)}
-    want = {(i, j) for i, j in combinations(range(300), 2) if comp[i] != comp[j] and jaccard_join.reaches(len(np.intersect1d(sets[i], sets[j])), size[i], size[j], 75)}
-    assert want <= got and len(got) < 300 * 299 // 8
+        keep = b[r.random(len(b)) > r.choice([0.02, 0.1, 0.2, 0.5])]
+        sets.append(np.unique(np.r_[keep, r.integers(0, 2**63, int(r.integers(1, 12))).astype(np.uint64)]))
+    return sets
+
+
+def partition(pairs, n, start):
+    root = {int(c): int(c) for c in start}
+
+    def find(x):
+        while root[x] != x:
+            x = root[x]
+        return x
+
+    for i, j in pairs:
+        x, y = sorted((find(int(start[i])), find(int(start[j]))))
+        root[y] = x
+    return [find(int(start[i])) for i in range(n)]
+
+
+@pytest.mark.parametrize("percent", [30, 40, 75, 100])
+def test_rtree_joins_what_brute_force_joins(percent):
+    sets, r = varied_sets(300), np.random.default_rng(5)
+    pts, size, comp = [jaccard_join.point(s) for s in sets], np.array([len(s) for s in sets]), r.integers(0, 200, 300)
+    got = list(jaccard_join.spanning(size, comp, pts, percent, jaccard_join.Overlaps(sets)))
+    linked = [(i, j) for i, j in combinations(range(300), 2) if jaccard_join.reaches(len(np.intersect1d(sets[i], sets[j])), size[i], size[j], percent)]
+    assert partition(got, 300, comp) == partition(linked, 300, comp) and len(got) < 300
+    near = partition(jaccard_join.spanning(size, comp, pts, percent), 300, comp)
+    assert all(near[i] == near[j] for i, j in linked)
     assert all((jaccard_join.point_of(jaccard_join.point_bytes(p)) == p).all() for p in pts)
 
 
+@pytest.mark.parametrize("percent,limits", [(75, {}), (75, {"family_nodes": 8, "tree_nodes": 16, "hot_rows": 4}), (75, {"family_nodes": 6, "tree_nodes": 500}), (40, {"family_nodes": 16, "tree_nodes": 40}), (30, {}), (100, {})])
+def test_jaccard_join_of_large_groups(spark, percent, limits):
+    """Groups of near copies around the threshold, whatever the limits that deal them out."""
+    r = np.random.default_rng(8)
+    rows = []
+    for g, size in enumerate((120, 40, 9)):
+        base = [f"g{g}w{k}" for k in range(48)]
+        for _ in range(size):
+            w = list(base)
+            for e in r.integers(0, 48, int(r.integers(0, 4))):
+                w[e] = f"z{r.integers(10**6)}"
+            rows.append((len(rows) * 7 % 1000, " ".join(w[: int(r.integers(30, 49))] if g == 1 else w)))
+    passage = " ".join(f"p{k}" for k in range(50))
+    rows += [(1000 + k, passage + " " + " ".join(f"u{k}x{x}" for x in range(int(r.integers(4, 30))))) for k in range(60)]
+    sets = [(i, shingles(t)) for i, t in rows]
+    root = {i: i for i, _ in rows}
+    for (a, x), (b, y) in combinations(sets, 2):
+        if 100 * len(x & y) >= percent * len(x | y):
+            a, b = root[a], root[b]
+            root = {k: min(a, b) if v in (a, b) else v for k, v in root.items()}
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    got = {x.doc_id: x.component_id for x in jaccard_join.Join(docs, percent=percent, **limits).run().collect()}
+    assert got == root
+
+
 def test_decontamination_tolerates_substitutions(spark, empty):
     item = " ".join(f"token{k}" for k in range(30))
     hit = [w if k % 9 != 4 else "other" for k, w in enumerate(item.split())]
