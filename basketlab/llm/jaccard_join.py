@@ -61,6 +61,7 @@ SALTED_TURNS = 2
 HOT_ROWS = 1 << 16  # of a shingle, beyond the counts that chance gives it
 COUNT_BITS = 22
 SLICE = 1 << 14
+ROWS_A_PART = 200_000  # of checkpointed edges
 SEND_IDS = 1_000_000  # at most so many document ids are broadcast (8 MB of ids); beyond, a join
 
 _SALTS = at.mix64(np.arange(1, 65, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)) | np.uint64(1)
@@ -221,6 +222,21 @@ class Labels:
         return True
 
 
+def stars(node: list, pairs) -> list:
+    """(node, smallest node of its component) of all nodes that ``pairs`` of positions join."""
+    root: dict[int, int] = {}
+
+    def find(x):
+        while root.setdefault(x, x) != x:
+            root[x] = x = root[root[x]]
+        return x
+
+    for i, j in pairs:
+        a, b = sorted((find(node[i]), find(node[j])))
+        root[b] = a
+    return [(x, find(x)) for x in list(root)]
+
+
 def spanning(size: np.ndarray, comp: np.ndarray, points: list, percent: int, shared=None):
     """Pairs (i, j) that join the components of a group: all that reach the threshold by their
     bound or, given ``shared(i, js)``, by that overlap, but for pairs already joined.  Points are
@@ -289,8 +305,9 @@ def edge_batch(pairs: list) -> pa.RecordBatch:
 
 def components(edges: DataFrame) -> DataFrame:
     """(node, comp) of every node of ``edges`` (a, b): comp is its component's smallest node.
-    Alternating large and small stars; each round is checkpointed."""
+    Alternating large and small stars; each round is checkpointed, in as many parts as its rows need."""
     e = at.checkpointed(edges.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u <> v").distinct())
+    parts = 1 + e.count() // ROWS_A_PART
     while True:
         both = e.select("u", "v").unionByName(e.select(F.col("v").alias("u"), F.col("u").alias("v")))
         low = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
@@ -298,11 +315,11 @@ def components(edges: DataFrame) -> DataFrame:
         low = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(low, "u")
         new = small.select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(low.select("u", F.col("m").alias("v"))).where("u <> v").distinct()
-        new = at.checkpointed(new)
-        # Stars: no smaller end is the larger end of another edge, and a larger end has one smaller end.
-        chained = new.select("v").join(new.select(F.col("u").alias("v")), "v", "left_semi")
-        forked = new.groupBy("u").count().where("count > 1").select(F.col("u").alias("v"))
-        if not chained.unionByName(forked).limit(1).count():
+        new = at.checkpointed(new.coalesce(parts))
+        # Stars: a larger end has one smaller end, which is the larger end of no other edge.
+        ends = new.select(F.col("u").alias("x"), F.lit(1).alias("up"), F.lit(0).alias("down")).unionByName(new.select(F.col("v").alias("x"), F.lit(0).alias("up"), F.lit(1).alias("down")))
+        ends = ends.groupBy("x").agg(F.sum("up").alias("up"), F.max("down").alias("down"))
+        if not ends.where("up + down > 1").limit(1).count():
             return new.select(F.col("u").alias("node"), F.col("v").alias("comp")).unionByName(new.select(F.col("v").alias("node"), F.col("v").alias("comp")).distinct())
         e = new
 
@@ -456,7 +473,7 @@ class Join:
             ends = mine.select("shingle", F.explode(F.array("a", "b")).alias("node")).where("node is not null").distinct()
             longer = at.checkpointed(ends.groupBy("shingle").count().where(F.col("count") > most).select("shingle"))
             lists = ends.join(longer, "shingle", "left_anti")
-            whole = whole.unionByName(lists.select(F.lit(1).alias("list"), F.col("shingle").alias("key"), "node"))
+            lists = lists.select(F.lit(1).alias("list"), F.col("shingle").alias("key"), "node")
             mine = mine.join(longer, "shingle", "left_semi")
             apart = mine.where("b is null").withColumn("b", F.lag("a").over(Window.partitionBy("shingle").orderBy("a")))
             kept = mine.where("b is not null").select("a", "b").unionByName(apart.where("b is not null").select("a", "b"))
@@ -464,23 +481,25 @@ class Join:
         def near(batches):
             out = []
             for _, (node, size, raw) in grouped(batches, 2):
-                if len(node) < 2:
-                    continue
-                for i, j in spanning(np.array(size, np.int64), np.arange(len(node)), [point_of(p) for p in raw], percent):
-                    out.append((node[i], node[j]))
+                if len(node) > 1:
+                    out += stars(node, spanning(np.array(size, np.int64), np.arange(len(node)), [point_of(p) for p in raw], percent))
                 if len(out) > 20_000:
                     yield edge_batch(out)
                     out = []
             yield edge_batch(out)
 
-        dealt = whole.join(points, "node").repartition(F.col("list"), F.col("key")).sortWithinPartitions("list", "key", "node")
-        found = dealt.select("list", "key", "node", "size", "point").mapInArrow(near, "a long, b long")
-        found = found if kept is None else found.unionByName(kept)
-        return at.checkpointed(components(found).select("node", F.col("comp").alias("family")))
+        def within(groups):
+            dealt = groups.join(points, "node").repartition(F.col("list"), F.col("key")).sortWithinPartitions("list", "key", "node")
+            return dealt.select("list", "key", "node", "size", "point").mapInArrow(near, "a long, b long")
+
+        family = within(whole).select(F.col("a").alias("node"), F.col("b").alias("family"))
+        if kept is not None:
+            family = family.unionByName(components(within(lists).unionByName(kept)).select("node", F.col("comp").alias("family")))
+        return at.checkpointed(family)
 
     def linked(self, groups: DataFrame) -> DataFrame:
-        """Spanning links (a, b) within groups (family, part, node, doc_id, comp): each group's sets
-        meet in one task."""
+        """(a, b): the nodes joined within groups (family, part, node, doc_id, comp), each with the
+        smallest node that it is joined to; a group's sets meet in one task."""
         width, seed, percent = self.width, self.seed, self.percent
 
         def load(batches):
@@ -501,8 +520,8 @@ class Join:
                 if len(first) > 1:
                     sets = [np.frombuffer(raw[i], np.uint64) for i in first]
                     size = np.array([len(s) for s in sets], np.int64)
-                    for i, j in spanning(size, np.array([comp[k] for k in first], np.int64), [point(s) for s in sets], percent, Overlaps(sets)):
-                        out.append((node[first[i]], node[first[j]]))
+                    pairs = spanning(size, np.array([comp[k] for k in first], np.int64), [point(s) for s in sets], percent, Overlaps(sets))
+                    out += stars([node[k] for k in first], pairs)
                 if len(out) > 20_000:
                     yield edge_batch(out)
                     out = []
@@ -515,8 +534,8 @@ class Join:
         dealt = sets.repartition(F.col("family"), F.col("part")).sortWithinPartitions("family", "part", "node")
         return at.checkpointed(dealt.mapInArrow(solve, "a long, b long"))
 
-    def links(self, family: DataFrame, nodes: DataFrame, chains: DataFrame) -> DataFrame:
-        """Spanning links of all families; large ones in turns."""
+    def joined(self, family: DataFrame, nodes: DataFrame, chains: DataFrame) -> DataFrame:
+        """(node, comp) of all families; large ones in turns."""
         left = family.join(nodes, "node").select("family", "node", "doc_id", "size", F.col("node").alias("comp"))
         found = None
         for turn in range(SALTED_TURNS + 1):
@@ -524,22 +543,24 @@ class Join:
             size = left.groupBy("family").agg(F.count("*").alias("n"), F.sum("size").alias("shingles"), F.min("comp").alias("x"), F.max("comp").alias("y")).where("x <> y")
             blocks = F.ceil(F.greatest(F.col("n") / self.family_nodes, F.col("shingles") / FAMILY_SHINGLES)).cast("int")
             sized = at.checkpointed(left.join(size.select("family", blocks.alias("k")), "family"))
-            small, large = sized.where("k <= 1").withColumn("part", F.lit(0)), sized.where("k > 1")
             columns = ["family", "part", "node", "doc_id", "comp"]
-            more = bool(large.limit(1).count())
+            small, large = sized.where("k <= 1").withColumn("part", F.lit(0)).select(*columns), sized.where("k > 1")
+            if turn == 0:  # families of one task are done with
+                done = self.linked(small).select(F.col("a").alias("node"), F.col("b").alias("comp"))
+                small = small.where("false")
+                if not large.limit(1).count():
+                    return done
             mine = F.pmod(F.xxhash64("node", F.lit(turn)), 2 * F.col("k")).cast("int")
             if turn < SALTED_TURNS:
                 dealt = large.withColumn("part", 1 + mine)
             else:  # every two blocks of half a group meet
                 met = F.transform(F.sequence(F.lit(0), 2 * F.col("k") - 1), lambda o: 1 + F.least(o, mine) * 2 * F.col("k") + F.greatest(o, mine))
                 dealt = large.withColumn("part", F.explode(met))
-            got = self.linked(small.select(*columns).unionByName(dealt.select(*columns)) if more else small.select(*columns))
+            got = self.linked(small.unionByName(dealt.select(*columns)))
             found = got if found is None else found.unionByName(got)
-            if not more:
-                break
             if turn < SALTED_TURNS:
                 left = self._apart(large, found, chains)
-        return found
+        return done.unionByName(components(found).select("node", "comp"))
 
     def _apart(self, large: DataFrame, found: DataFrame, chains: DataFrame) -> DataFrame:
         """Of large families the nodes in shingles' lists that still hold several components,
@@ -569,7 +590,7 @@ class Join:
         family = self.families(chains, scan)
         at.drop(self.spark, scanned)
         nodes = slim.where("doc_id is not null").join(family.select("node"), "node", "left_semi").groupBy("node").agg(F.min("doc_id").alias("doc_id"), F.first("size").alias("size"))
-        comp = components(self.links(family, nodes, chains))
+        comp = self.joined(family, nodes, chains)
         at.drop(self.spark, chained)
         return self._answer(slim, comp)
 
