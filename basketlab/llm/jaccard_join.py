@@ -61,7 +61,7 @@ SALTED_TURNS = 2
 HOT_ROWS = 1 << 16  # of a shingle, beyond the counts that chance gives it
 COUNT_BITS = 22
 SLICE = 1 << 14
-ROWS_A_PART = 200_000  # of checkpointed edges
+ROWS_A_PART = 200_000  # of checkpointed edges and nodes
 SEND_IDS = 1_000_000  # at most so many document ids are broadcast (8 MB of ids); beyond, a join
 
 _SALTS = at.mix64(np.arange(1, 65, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)) | np.uint64(1)
@@ -303,11 +303,12 @@ def edge_batch(pairs: list) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(flat[:, 0]), pa.array(flat[:, 1])], names=["a", "b"])
 
 
-def components(edges: DataFrame) -> DataFrame:
+def components(edges: DataFrame, parts: int | None = None) -> DataFrame:
     """(node, comp) of every node of ``edges`` (a, b): comp is its component's smallest node.
     Alternating large and small stars; each round is checkpointed, in as many parts as its rows need."""
-    e = at.checkpointed(edges.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u <> v").distinct())
-    parts = 1 + e.count() // ROWS_A_PART
+    e = edges.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u <> v").distinct()
+    e = at.checkpointed(e if parts is None else e.coalesce(parts))
+    parts = parts or 1 + e.count() // ROWS_A_PART
     while True:
         both = e.select("u", "v").unionByName(e.select(F.col("v").alias("u"), F.col("u").alias("v")))
         low = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
@@ -355,12 +356,12 @@ class Join:
                         seen.add(a)
                     waiting.append((s >> np.uint64(64 - COUNT_BITS)).astype(np.uint32))
                     held += len(s)
-                    if held > 1 << 20:
-                        counts += np.bincount(np.concatenate(waiting), minlength=len(counts)).astype(np.uint32)
+                    if held > 1 << 18:
+                        np.add.at(counts, np.concatenate(waiting), np.uint32(1))
                         waiting, held = [], 0
                 yield pa.RecordBatch.from_arrays([pa.array([0] * len(size), pa.int32()), b.column(0), pa.array(size, pa.int64()), pa.array(node, pa.int64()), pa.array(check, pa.int64()), pa.array(pts, pa.binary())], names=["kind", "doc_id", "size", "node", "check", "point"])
             if held:
-                counts += np.bincount(np.concatenate(waiting), minlength=len(counts)).astype(np.uint32)
+                np.add.at(counts, np.concatenate(waiting), np.uint32(1))
             slices = [(i, counts[i * SLICE : (i + 1) * SLICE]) for i in range(len(counts) // SLICE)]
             slices = [(i, point_bytes(c.astype(np.uint8 if c.max() < 256 else np.uint32))) for i, c in slices if c.any()]
             m = len(slices)
@@ -460,9 +461,9 @@ class Join:
         percent, most = self.percent, self.tree_nodes
         ends = chains.where("b is null").withColumn("b", F.lag("a").over(Window.partitionBy("shingle").orderBy("a"))).where("b is not null")
         edges = chains.where("b is not null").select("a", "b").unionByName(ends.select("a", "b"))
-        cluster = at.checkpointed(components(edges).select("node", F.col("comp").alias("cluster")))
+        cluster = components(edges, self.parts).select("node", F.col("comp").alias("cluster"))
         size = cluster.groupBy("cluster").agg(F.count("*").alias("n"))
-        cluster = at.checkpointed(cluster.join(size, "cluster"))
+        cluster = at.checkpointed(cluster.join(size, "cluster").coalesce(self.parts))
         wanted = scan.where("kind = 0 and point is not null").select("node", "size", "point")
         points = wanted.join(cluster.select("node"), "node", "left_semi").groupBy("node").agg(F.first("size").alias("size"), F.first("point").alias("point"))
         whole = cluster.where(F.col("n") <= most).select(F.lit(0).alias("list"), F.col("cluster").alias("key"), "node")
@@ -471,7 +472,7 @@ class Join:
         if large.limit(1).count():
             mine = chains.join(large.select(F.col("node").alias("a")), "a", "left_semi")
             ends = mine.select("shingle", F.explode(F.array("a", "b")).alias("node")).where("node is not null").distinct()
-            longer = at.checkpointed(ends.groupBy("shingle").count().where(F.col("count") > most).select("shingle"))
+            longer = at.checkpointed(ends.groupBy("shingle").count().where(F.col("count") > most).select("shingle").coalesce(self.parts))
             lists = ends.join(longer, "shingle", "left_anti")
             lists = lists.select(F.lit(1).alias("list"), F.col("shingle").alias("key"), "node")
             mine = mine.join(longer, "shingle", "left_semi")
@@ -494,8 +495,8 @@ class Join:
 
         family = within(whole).select(F.col("a").alias("node"), F.col("b").alias("family"))
         if kept is not None:
-            family = family.unionByName(components(within(lists).unionByName(kept)).select("node", F.col("comp").alias("family")))
-        return at.checkpointed(family)
+            family = family.unionByName(components(within(lists).unionByName(kept), self.parts).select("node", F.col("comp").alias("family")))
+        return at.checkpointed(family.repartition(self.parts))
 
     def linked(self, groups: DataFrame) -> DataFrame:
         """(a, b): the nodes joined within groups (family, part, node, doc_id, comp), each with the
@@ -527,22 +528,22 @@ class Join:
                     out = []
             yield edge_batch(out)
 
-        groups = at.checkpointed(groups)
+        groups = at.checkpointed(groups.coalesce(self.parts))
         asked = F.broadcast(groups) if groups.count() <= SEND_IDS else groups
         texts = self.docs.join(asked, "doc_id").select("text", "family", "part", "node", "comp")
         sets = texts.mapInArrow(load, "family long, part int, node long, comp long, members binary")
         dealt = sets.repartition(F.col("family"), F.col("part")).sortWithinPartitions("family", "part", "node")
-        return at.checkpointed(dealt.mapInArrow(solve, "a long, b long"))
+        return at.checkpointed(dealt.mapInArrow(solve, "a long, b long").repartition(self.parts))
 
     def joined(self, family: DataFrame, nodes: DataFrame, chains: DataFrame) -> DataFrame:
         """(node, comp) of all families; large ones in turns."""
         left = family.join(nodes, "node").select("family", "node", "doc_id", "size", F.col("node").alias("comp"))
         found = None
         for turn in range(SALTED_TURNS + 1):
-            left = at.checkpointed(left)
+            left = at.checkpointed(left.coalesce(self.parts))
             size = left.groupBy("family").agg(F.count("*").alias("n"), F.sum("size").alias("shingles"), F.min("comp").alias("x"), F.max("comp").alias("y")).where("x <> y")
             blocks = F.ceil(F.greatest(F.col("n") / self.family_nodes, F.col("shingles") / FAMILY_SHINGLES)).cast("int")
-            sized = at.checkpointed(left.join(size.select("family", blocks.alias("k")), "family"))
+            sized = at.checkpointed(left.join(size.select("family", blocks.alias("k")), "family").coalesce(self.parts))
             columns = ["family", "part", "node", "doc_id", "comp"]
             small, large = sized.where("k <= 1").withColumn("part", F.lit(0)).select(*columns), sized.where("k > 1")
             if turn == 0:  # families of one task are done with
@@ -560,20 +561,20 @@ class Join:
             found = got if found is None else found.unionByName(got)
             if turn < SALTED_TURNS:
                 left = self._apart(large, found, chains)
-        return done.unionByName(components(found).select("node", "comp"))
+        return done.unionByName(components(found, self.parts).select("node", "comp"))
 
     def _apart(self, large: DataFrame, found: DataFrame, chains: DataFrame) -> DataFrame:
         """Of large families the nodes in shingles' lists that still hold several components,
         contracted and in families anew."""
-        now = components(found)
-        own = at.checkpointed(large.select("node", "doc_id", "size", "family").join(now, "node", "left").withColumn("comp", F.coalesce("comp", "node")))
+        now = components(found, self.parts)
+        own = at.checkpointed(large.select("node", "doc_id", "size", "family").join(now, "node", "left").withColumn("comp", F.coalesce("comp", "node")).coalesce(self.parts))
         if not own.groupBy("family").agg(F.min("comp").alias("x"), F.max("comp").alias("y")).where("x <> y").limit(1).count():
             return own.where("false")
         rows = chains.join(own.select(F.col("node").alias("a")), "a", "left_semi").select("shingle", F.explode(F.array("a", "b")).alias("node")).where("node is not null").distinct()
         rows = rows.join(own.select("node", "comp"), "node")
         mixed = rows.groupBy("shingle").agg(F.min("comp").alias("x"), F.max("comp").alias("y"), F.min("node").alias("head")).where("x <> y").select("shingle", "head")
         edges = rows.join(mixed, "shingle").select(F.col("node").alias("a"), F.col("head").alias("b"))
-        again = components(edges).select("node", F.col("comp").alias("family"))
+        again = components(edges, self.parts).select("node", F.col("comp").alias("family"))
         return own.drop("family").join(again, "node").select("family", "node", "doc_id", "size", "comp")
 
     def run(self) -> DataFrame:
@@ -587,6 +588,7 @@ class Join:
             at.drop(self.spark, scanned)
         slim = at.checkpointed(docs.select("doc_id", "size", "node"))
         chains, chained = at.written(self.chains(self.prefixes(*self.ranks(scan))))
+        self.parts = 1 + chains.count() // ROWS_A_PART  # of the small tables that follow
         family = self.families(chains, scan)
         at.drop(self.spark, scanned)
         nodes = slim.where("doc_id is not null").join(family.select("node"), "node", "left_semi").groupBy("node").agg(F.min("doc_id").alias("doc_id"), F.first("size").alias("size"))
