@@ -105,18 +105,43 @@ def sub_batches(batches, size: int = 2048):
             yield batch.slice(i, size)
 
 
+def frugal(run):
+    """``run`` as a function of batches that gives free memory back to the system at its end:
+    workers live on, and what they keep adds up over the stages of a pipeline."""
+
+    def whole(batches):
+        try:
+            yield from run(batches)
+        finally:
+            release()
+
+    return whole
+
+
+def release() -> None:
+    import ctypes
+    import ctypes.util
+
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(ctypes.util.find_library("c") or None), "malloc_trim", None)
+    if trim is not None:
+        trim(0)
+
+
 def read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{table}.parquet")
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder that the cluster names in ``spark.checkpoint.dir``; where that is unset
-    (tests, one machine) a temporary one is made and set."""
+    """The folder that the cluster names in ``spark.checkpoint.dir``; where that is unset a
+    temporary one is made and set, on a single machine only: executors elsewhere wouldn't see it."""
     sc = spark.sparkContext
     set_ = sc._jsc.sc().getCheckpointDir()
     if set_.isEmpty():
         folder = sc.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
         if folder is None:
+            if not sc.master.startswith("local") or sc.master.startswith("local-cluster"):
+                raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
             import tempfile
 
             folder = tempfile.mkdtemp(prefix="checkpoints-")

@@ -372,4 +372,4 @@ def extract(pages: DataFrame, net: BiLstm, id_col: str = "page_id", url_col: str
             text = ["\n".join(x.text for x, q in zip(p, pr) if q >= 0.5) for p, pr in zip(page, prob)]
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(text, pa.string()), pa.array([len(t) for t in text], pa.int64()), pa.array([len(p) for p in page], pa.int64())], names=["page_id", "url", "text", "n_chars", "n_blocks"])
 
-    return kept.mapInArrow(run, "page_id long, url string, text string, n_chars long, n_blocks long")
+    return kept.mapInArrow(at.frugal(run), "page_id long, url string, text string, n_chars long, n_blocks long")

@@ -368,7 +368,7 @@ class Join:
             none = pa.nulls(m, pa.int64())
             yield pa.RecordBatch.from_arrays([pa.array([1] * m, pa.int32()), none, none, pa.array([i for i, _ in slices], pa.int64()), none, pa.array([c for _, c in slices], pa.binary())], names=["kind", "doc_id", "size", "node", "check", "point"])
 
-        return self.docs.mapInArrow(run, "kind int, doc_id long, size long, node long, check long, point binary")
+        return self.docs.mapInArrow(at.frugal(run), "kind int, doc_id long, size long, node long, check long, point binary")
 
     def ranks(self, scan: DataFrame) -> tuple[np.ndarray, float]:
         """Of every counter its count's rank, an eighth of an octave a step (4 MB in all, whatever
@@ -392,7 +392,7 @@ class Join:
 
         slices = scan.where("kind = 1").select(F.col("node").alias("i"), "point").repartition(F.col("i")).sortWithinPartitions("i")
         out = np.zeros(1 << COUNT_BITS, np.uint8)
-        for i, raw in slices.mapInArrow(run, "i long, rank binary").collect():
+        for i, raw in slices.mapInArrow(at.frugal(run), "i long, rank binary").collect():
             out[i * SLICE : (i + 1) * SLICE] = np.frombuffer(raw, np.uint8)
         return out, float(np.median(out)) + 16
 
@@ -428,7 +428,7 @@ class Join:
                 if sh:
                     yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(sh).view(np.int64)), pa.array(np.concatenate(sa)), pa.array(np.concatenate(sp)), pa.array(np.repeat(np.array(nd, np.int64), ln))], names=["shingle", "salt", "span", "node"])
 
-        return self.docs.where("doc_id is not null").select("text").mapInArrow(run, "shingle long, salt int, span int, node long")
+        return self.docs.where("doc_id is not null").select("text").mapInArrow(at.frugal(run), "shingle long, salt int, span int, node long")
 
     def chains(self, rows: DataFrame) -> DataFrame:
         """(shingle, a, b): every row of a shingle with the last index row before it whose size may
@@ -454,7 +454,7 @@ class Join:
                 last = [x[i] for x in (sh, sa, sp, nd)]
 
         dealt = rows.repartition(F.col("shingle"), F.col("salt")).sortWithinPartitions("shingle", "salt", "span", "node")
-        return dealt.mapInArrow(run, "shingle long, a long, b long")
+        return dealt.mapInArrow(at.frugal(run), "shingle long, a long, b long")
 
     def families(self, chains: DataFrame, scan: DataFrame) -> DataFrame:
         """(node, family): what hangs together by pairs whose bound reaches the threshold."""
@@ -491,7 +491,7 @@ class Join:
 
         def within(groups):
             dealt = groups.join(points, "node").repartition(F.col("list"), F.col("key")).sortWithinPartitions("list", "key", "node")
-            return dealt.select("list", "key", "node", "size", "point").mapInArrow(near, "a long, b long")
+            return dealt.select("list", "key", "node", "size", "point").mapInArrow(at.frugal(near), "a long, b long")
 
         family = within(whole).select(F.col("a").alias("node"), F.col("b").alias("family"))
         if kept is not None:
@@ -531,9 +531,9 @@ class Join:
         groups = at.checkpointed(groups.coalesce(self.parts))
         asked = F.broadcast(groups) if groups.count() <= SEND_IDS else groups
         texts = self.docs.join(asked, "doc_id").select("text", "family", "part", "node", "comp")
-        sets = texts.mapInArrow(load, "family long, part int, node long, comp long, members binary")
+        sets = texts.mapInArrow(at.frugal(load), "family long, part int, node long, comp long, members binary")
         dealt = sets.repartition(F.col("family"), F.col("part")).sortWithinPartitions("family", "part", "node")
-        return at.checkpointed(dealt.mapInArrow(solve, "a long, b long").repartition(self.parts))
+        return at.checkpointed(dealt.mapInArrow(at.frugal(solve), "a long, b long").repartition(self.parts))
 
     def joined(self, family: DataFrame, nodes: DataFrame, chains: DataFrame) -> DataFrame:
         """(node, comp) of all families; large ones in turns."""

@@ -132,7 +132,7 @@ def fit(labelled: DataFrame, text_col: str = "text", lang_col: str = "lang", per
             c = gram_counts(b.column(0).to_pylist())
             yield pa.RecordBatch.from_arrays([b.column(1), pa.array([r.tobytes() if r.any() else b"" for r in c], pa.binary())], names=["lang", "counts"])
 
-    got = sorted((r.lang, bytes(r.counts)) for r in picked.mapInArrow(run, "lang string, counts binary").dropDuplicates().collect() if r.counts)
+    got = sorted((r.lang, bytes(r.counts)) for r in picked.mapInArrow(at.frugal(run), "lang string, counts binary").dropDuplicates().collect() if r.counts)
     if not got:
         return empty
     names = np.array([g[0] for g in got])
@@ -177,7 +177,7 @@ def predict(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str
             lang, score, away = classify(b.column(1).to_pylist(), m)
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(lang, pa.string()), pa.array(score, pa.float64()), pa.array(away, pa.bool_())], names=["doc_id", "lang_pred", "score", "rejected"])
 
-    return kept.mapInArrow(run, "doc_id long, lang_pred string, score double, rejected boolean")
+    return kept.mapInArrow(at.frugal(run), "doc_id long, lang_pred string, score double, rejected boolean")
 
 
 def accepted(docs: DataFrame, model: Model, text_col: str = "text") -> DataFrame:
@@ -190,4 +190,4 @@ def accepted(docs: DataFrame, model: Model, text_col: str = "text") -> DataFrame
         for b in at.sub_batches(batches, 256):
             yield b.filter(pa.array([not x for x in classify(b.column(place).to_pylist(), m)[2]], pa.bool_()))
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(at.frugal(run), docs.schema)

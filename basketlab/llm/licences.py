@@ -207,4 +207,4 @@ def scan(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str =
             c = list(zip(*out)) or [[]] * 6
             yield pa.RecordBatch.from_arrays([pa.array(c[0], pa.int64()), pa.array(c[1], pa.int64()), pa.array(c[2], pa.string()), pa.array(c[3], pa.float64()), pa.array(c[4], pa.float64()), pa.array(c[5], pa.bool_())], names=["doc_id", "paragraph", "family", "probability", "template_share", "confirmed"])
 
-    return kept.mapInArrow(run, "doc_id long, paragraph long, family string, probability double, template_share double, confirmed boolean")
+    return kept.mapInArrow(at.frugal(run), "doc_id long, paragraph long, family string, probability double, template_share double, confirmed boolean")

@@ -145,7 +145,7 @@ def search(vectors: DataFrame, id_col: str = "vec_id", vector_col: str = "embedd
                 pa.array(np.concatenate([x[1] for x in s.best] or [np.zeros(0, np.int64)])),
             ], names=["query_id", "vec_id", "score"])
 
-        part = rows.mapInArrow(run, "query_id long, vec_id long, score long")
+        part = rows.mapInArrow(at.frugal(run), "query_id long, vec_id long, score long")
         found = part if found is None else found.unionByName(part)
     best = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
     found = found.distinct().withColumn("rank", F.row_number().over(best)).where(F.col("rank") <= k)

@@ -172,7 +172,7 @@ def vote_counts(docs: DataFrame, text_col: str = "text") -> DataFrame:
             codes, n = np.unique(np.array([pattern_of(measure(t)) for t in b.column(0).to_pylist()], np.int64), return_counts=True)
             yield pa.RecordBatch.from_arrays([pa.array(codes), pa.array(n.astype(np.int64))], names=["pattern", "n"])
 
-    return docs.select(text_col).mapInArrow(run, "pattern long, n long").groupBy("pattern").agg(F.sum("n").alias("n"))
+    return docs.select(text_col).mapInArrow(at.frugal(run), "pattern long, n long").groupBy("pattern").agg(F.sum("n").alias("n"))
 
 
 def fit(docs: DataFrame, text_col: str = "text", fit_rows: int = FIT_ROWS) -> Model:
@@ -193,7 +193,7 @@ def fit(docs: DataFrame, text_col: str = "text", fit_rows: int = FIT_ROWS) -> Mo
                 keys.append(list(x)), vals.append(list(map(float, x.values()))), post.append(of.get(pattern_of(m), 0.5))
             yield pa.RecordBatch.from_arrays([pa.array(keys, pa.list_(pa.int32())), pa.array(vals, pa.list_(pa.float64())), pa.array(post, pa.float64())], names=["k", "v", "y"])
 
-    rows = sample.mapInArrow(run, "k array<int>, v array<double>, y double").distinct().collect()
+    rows = sample.mapInArrow(at.frugal(run), "k array<int>, v array<double>, y double").distinct().collect()
     rows = sorted((tuple(r.k), tuple(r.v), r.y) for r in rows)
     weights = fit_scorer([dict(zip(r[0], r[1])) for r in rows], np.array([r[2] for r in rows])) if rows else np.zeros(DIMS)
     return Model(weak, weights)
@@ -220,7 +220,7 @@ def predict(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str
                 weak.append(post.get(pattern_of(m), 0.5))
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(s, pa.float64()), pa.array(weak, pa.float64()), pa.array([x >= 0.5 for x in s], pa.bool_())], names=["doc_id", "score", "weak_label", "keep"])
 
-    return kept.mapInArrow(run, "doc_id long, score double, weak_label double, keep boolean")
+    return kept.mapInArrow(at.frugal(run), "doc_id long, score double, weak_label double, keep boolean")
 
 
 def kept(docs: DataFrame, model: Model, text_col: str = "text") -> DataFrame:
@@ -232,4 +232,4 @@ def kept(docs: DataFrame, model: Model, text_col: str = "text") -> DataFrame:
         for b in at.sub_batches(batches, 512):
             yield b.filter(pa.array([score(t, measure(t), held.value) >= 0.5 for t in b.column(place).to_pylist()], pa.bool_()))
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(at.frugal(run), docs.schema)

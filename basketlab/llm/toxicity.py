@@ -205,7 +205,7 @@ def fit(docs: DataFrame, labels: DataFrame, label_col: str = "toxic", id_col: st
     n1, n0 = max(1, size.get(1, 0)), max(1, size.get(0, 0))
     p1, p0 = (F.col("a") + 0.5) / (n1 + 1), (F.col("b") + 0.5) / (n0 + 1)
     ranked = (
-        distinct.mapInArrow(spread, "term string, y int").groupBy("term")
+        distinct.mapInArrow(at.frugal(spread), "term string, y int").groupBy("term")
         .agg(F.sum("y").alias("a"), F.sum(1 - F.col("y")).alias("b"))
         .where((F.col("a") >= MIN_ROWS) & (p1 > 4 * p0))
         .withColumn("gain", F.col("a") * F.log(p1 / p0))
@@ -220,7 +220,7 @@ def fit(docs: DataFrame, labels: DataFrame, label_col: str = "toxic", id_col: st
             tf = [s.counts(t) for t in b.column(2).to_pylist()]
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array([sorted(x) for x in tf], pa.list_(pa.int32())), pa.array([[x[k] for k in sorted(x)] for x in tf], pa.list_(pa.int32()))], names=["doc_id", "y", "term", "tf"])
 
-    got = sample.select("doc_id", "y", "text").mapInArrow(sparse, "doc_id long, y int, term array<int>, tf array<int>").collect()
+    got = sample.select("doc_id", "y", "text").mapInArrow(at.frugal(sparse), "doc_id long, y int, term array<int>, tf array<int>").collect()
     # Rows with the same terms stand together, so that block maxima are tight.
     got = sorted(((r.y, tuple(-t for t in reversed(r.term)), tuple(r.tf), r.doc_id, r.term) for r in got if r.term), key=lambda r: (r[1], r[0], r[2], r[3]))
     df = np.zeros(len(terms) + 1)
@@ -249,7 +249,7 @@ def predict(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str
                 b.column(0), pa.array([g[0] for g in got], pa.float64()), pa.array([int(g[0] >= 0.5) for g in got], pa.int32()),
                 pa.array([g[1] for g in got], pa.list_(pa.int64()))], names=["doc_id", "score", "predicted", "evidence"])
 
-    return kept.mapInArrow(run, "doc_id long, score double, predicted int, evidence array<long>")
+    return kept.mapInArrow(at.frugal(run), "doc_id long, score double, predicted int, evidence array<long>")
 
 
 def accepted(docs: DataFrame, model: Model, text_col: str = "text") -> DataFrame:
@@ -262,4 +262,4 @@ def accepted(docs: DataFrame, model: Model, text_col: str = "text") -> DataFrame
         for b in at.sub_batches(batches, 512):
             yield b.filter(pa.array([s.score(t)[0] < 0.5 for t in b.column(place).to_pylist()], pa.bool_()))
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(at.frugal(run), docs.schema)
