@@ -7,7 +7,7 @@ the words that still changed, until none does (the fixpoint).  The recursion kee
 turns, so words of more than ``LONG_BYTES`` bytes go to the fixpoint one by one in rounds
 that replace their table (``ROUND``) and may spill to disk.  Ordered aggregation then
 gives each word's ids and, over the vocabulary's bytes, its decoding.  A document is
-the concatenation of its words; a bounded table of words is kept per worker.
+the concatenation of its words; two bounded tables of words are kept per worker.
 
 Nulls count as empty texts (no ids).  Any text is handled whole; a pre-token of any
 length is contracted in the same way.  Repeated rows give repeated results, an empty
@@ -29,8 +29,8 @@ from pyspark.sql import functions as F
 
 from . import arrowtext as at
 
-CACHE_WORDS = 500_000
-CACHE_BYTES = 64 << 20
+CACHE_WORDS = 200_000
+CACHE_BYTES = 32 << 20
 ROWS_A_QUERY = 40_000
 LONG_BYTES = 1000
 KEPT_ROWS = 2_000_000  # at most so many rows of all turns in one recursion
@@ -85,7 +85,7 @@ kept AS (SELECT pos, CASE WHEN chosen THEN low ELSE tok END AS tok, coalesce(lag
 SELECT row_number() OVER (ORDER BY pos) - 1 AS pos, tok FROM kept WHERE NOT gone
 """
 GATHER = """
-SELECT f.word, count(*) AS n, string_agg(f.tok::VARCHAR, ' ' ORDER BY f.pos) AS ids, string_agg(v.hex, '' ORDER BY f.pos) AS hex
+SELECT f.word, string_agg(f.tok::VARCHAR, ' ' ORDER BY f.pos) AS ids, string_agg(v.hex, '' ORDER BY f.pos) AS hex
 FROM fixpoint f JOIN vocabulary v ON v.tok = f.tok GROUP BY f.word
 """
 
@@ -126,7 +126,10 @@ class RecursiveBpe:
         self.db.execute("CREATE TABLE forward AS SELECT * FROM merges WHERE merged < greatest(pair // 1048576, pair % 1048576)")
         self.db.unregister("m")
         self.db.unregister("v")
-        self.known: dict[str, tuple[int, str, bytes]] = {}
+        # Words by age: those of a full table stay until the next one is full, and move there when met.
+        self.known: dict[str, str] = {}  # ids, joined by blanks
+        self.older: dict[str, str] = {}
+        self.decodings: dict[str, bytes] = {}  # of words whose ids decode to other bytes than the word's
         self.known_bytes = 0
         self.spill = None
 
@@ -172,8 +175,11 @@ class RecursiveBpe:
             self.db.execute(f"DROP TABLE {name}")
 
     def _gather(self, words: list[str]) -> None:
-        for w, n, ids, hexed in self.db.execute(GATHER).fetchall():
-            self.known[words[w]] = (n, ids, bytes.fromhex(hexed))
+        for w, ids, hexed in self.db.execute(GATHER).fetchall():
+            word, decoded = words[w], bytes.fromhex(hexed)
+            self.known[word] = ids
+            if decoded != word.encode("utf-8", "surrogatepass"):
+                self.decodings[word] = decoded
 
     def learn(self, words: set[str]) -> None:
         batch, rows, kept = [], 0, 0
@@ -181,7 +187,7 @@ class RecursiveBpe:
             whole = w.encode("utf-8", "surrogatepass")
             rank = self.ranks.get(whole)
             if rank is not None:  # a pre-token that is a token stays whole
-                self.known[w] = (1, str(rank), self.bytes_of[rank])
+                self.known[w] = str(rank)
                 continue
             if len(whole) > LONG_BYTES:
                 self._contract_long(w)
@@ -195,20 +201,26 @@ class RecursiveBpe:
         if batch:
             self._contract(batch)
 
-    def encode(self, texts: list[str | None]) -> list[list[tuple[int, str, bytes]]]:
-        """Per text its words' (number of ids, ids as text, decoded bytes)."""
+    def encode(self, texts: list[str | None]) -> list[tuple[str, bytes]]:
+        """Per text its ids, joined by blanks, and the bytes that they decode to."""
         split = [self.pieces(t) if t else [] for t in texts]
         words = set().union(*split) if split else set()
-        fresh = {w for w in words if w not in self.known}
+        if len(self.known) > CACHE_WORDS or self.known_bytes > CACHE_BYTES:
+            self.older, self.known, self.known_bytes = self.known, {}, 0
+        fresh = words - self.known.keys()
+        for w in fresh & self.older.keys():
+            self.known[w] = self.older[w]
+        fresh -= self.older.keys()
+        self.known_bytes += sum(map(len, fresh))
         if fresh:
-            if len(self.known) + len(fresh) > CACHE_WORDS or self.known_bytes > CACHE_BYTES:
-                self.known.clear()
-                self.known_bytes = 0
-                fresh = words
-            self.known_bytes += sum(map(len, fresh))
             self.learn(fresh)
         get = self.known.__getitem__
-        return [list(map(get, s)) for s in split]
+        return [(" ".join(map(get, s)), self.decoded(s)) for s in split]
+
+    def decoded(self, words: list[str]) -> bytes:
+        if self.decodings:
+            return b"".join(self.decodings[w] if w in self.decodings else w.encode("utf-8", "surrogatepass") for w in words)
+        return "".join(words).encode("utf-8", "surrogatepass")
 
     def decode(self, ids: list[int]) -> bytes:
         """Bytes of any id list, by ordered aggregation over the vocabulary."""
@@ -241,11 +253,11 @@ def encode(docs: DataFrame, rank_file: str, pattern: str = DEFAULT_PATTERN, id_c
             coded = c.encode(b.column(1).to_pylist())
             yield pa.RecordBatch.from_arrays([
                 b.column(0),
-                pa.array([[int(i) for w in x for i in w[1].split(" ")] for x in coded], pa.list_(pa.int32())),
-                pa.array([b"".join(w[2] for w in x) for x in coded], pa.binary()),
+                pa.array([list(map(int, ids.split())) for ids, _ in coded], pa.list_(pa.int32())),
+                pa.array([raw for _, raw in coded], pa.binary()),
             ], names=["doc_id", "ids", "decoded"])
 
-    return kept.mapInArrow(run, "doc_id long, ids array<int>, decoded binary")
+    return kept.mapInArrow(at.frugal(run), "doc_id long, ids array<int>, decoded binary")
 
 
 def decode(coded: DataFrame, rank_file: str, pattern: str = DEFAULT_PATTERN, id_col: str = "doc_id", ids_col: str = "ids") -> DataFrame:
@@ -257,7 +269,7 @@ def decode(coded: DataFrame, rank_file: str, pattern: str = DEFAULT_PATTERN, id_
         for b in at.sub_batches(batches, 256):
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array([c.decode(x or []) for x in b.column(1).to_pylist()], pa.binary())], names=["doc_id", "decoded"])
 
-    return kept.mapInArrow(run, "doc_id long, decoded binary")
+    return kept.mapInArrow(at.frugal(run), "doc_id long, decoded binary")
 
 
 def digests(docs: DataFrame, rank_file: str, pattern: str = DEFAULT_PATTERN, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -269,13 +281,11 @@ def digests(docs: DataFrame, rank_file: str, pattern: str = DEFAULT_PATTERN, id_
         for b in at.sub_batches(batches, 512):
             texts = b.column(1).to_pylist()
             n, ids, dec, same = [], [], [], []
-            for text, words in zip(texts, c.encode(texts)):
-                k, i, d = zip(*words) if words else ((), (), ())
-                raw = b"".join(d)
-                n.append(sum(k))
-                ids.append(hashlib.sha256(" ".join(i).encode()).hexdigest())
+            for text, (coded, raw) in zip(texts, c.encode(texts)):
+                n.append(coded.count(" ") + 1 if coded else 0)
+                ids.append(hashlib.sha256(coded.encode()).hexdigest())
                 dec.append(hashlib.sha256(raw).hexdigest())
                 same.append(raw == (text or "").encode("utf-8", "surrogatepass"))
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n, pa.int64()), pa.array(ids, pa.string()), pa.array(dec, pa.string()), pa.array(same, pa.bool_())], names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256", "round_trip"])
 
-    return kept.mapInArrow(run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string, round_trip boolean")
+    return kept.mapInArrow(at.frugal(run), "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string, round_trip boolean")
