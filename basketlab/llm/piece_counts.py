@@ -4,11 +4,13 @@ array merging.
 No piece holds a word mark after another character, so a text falls apart into
 *units* (a run of marks, then a run of other characters) that never merge with each
 other; characters in no piece part units as well.  New units are batched as one ragged
-array of symbol ids.  A round looks up the rank of every adjacent pair, takes each
-unit's lowest-ranked pair (its leftmost occurrence), merges all of them at once and
-compacts the array; units without a mergeable pair drop out.  What survives is counted:
-one token per symbol, or its UTF-8 length where the symbol is in no piece.  Counts of
-units are kept in a bounded table per worker.
+array of symbol ids with the rank of every adjacent pair.  A round takes each unit's
+lowest rank, merges its occurrences from the left at once - up to the first that makes a
+pair of no higher rank, for that pair comes next - ranks the new neighbours and compacts
+the array; units without a mergeable pair drop out.  A unit takes as many rounds as it
+has ranks, not merges.  What survives is counted: one token per symbol, or its UTF-8
+length where the symbol is in no piece.  Counts of units are kept in a bounded table per
+worker.
 
 Nulls count as empty texts; empty texts have no token.  Repeated rows give repeated
 results, an empty table an empty one.  Only the two named columns are read, so other
@@ -29,6 +31,7 @@ from . import arrowtext as at
 MARK = "▁"
 CACHE_UNITS = 400_000
 BATCH_SYMBOLS = 1 << 19
+UNRANKED = 1 << 40
 
 
 class PieceCounter:
@@ -67,31 +70,55 @@ class PieceCounter:
         lens = np.fromiter(map(len, units), np.int64, len(units))
         ids = np.fromiter(map(self.symbol.__getitem__, "".join(units)), np.int64, int(lens.sum()))
         unit = np.repeat(np.arange(len(units)), lens)
-        big = np.int64(1 << 40)
+        rank, to = self._pairs(ids[:-1], ids[1:], unit[:-1] == unit[1:])
+        rank, to = np.r_[rank, UNRANKED], np.r_[to, 0]
         while len(ids):
-            key = ids[:-1] * self.width + ids[1:]
-            at_ = np.searchsorted(self.keys, key)
-            at_[at_ == len(self.keys)] = 0
-            hit = (self.keys[at_] == key) & (unit[:-1] == unit[1:])
-            rank = np.full(len(ids), big)
-            rank[:-1][hit] = self.ranks[at_[hit]]
             first = np.flatnonzero(np.r_[True, unit[1:] != unit[:-1]])
             low = np.minimum.reduceat(rank, first)
             size = np.diff(np.r_[first, len(ids)])
-            best = np.repeat(low, size)
-            live = best < big
-            done = ~live
-            if done.any():
+            if (low == UNRANKED).any():
+                done = np.repeat(low == UNRANKED, size)
                 np.add.at(out, unit[done], self.cost[ids[done]])
-            cand = np.flatnonzero(live & (rank == best))
-            if not len(cand):
-                break
-            cand = cand[np.r_[True, unit[cand[1:]] != unit[cand[:-1]]]]
-            ids[cand] = self.merged[at_[cand]]
-            live[cand + 1] = False
-            ids, unit = ids[live], unit[live]
+                ids, unit, rank, to = ids[~done], unit[~done], rank[~done], to[~done]
+                continue
+            hit = np.flatnonzero(rank == np.repeat(low, size))
+            # Of occurrences that overlap every other one, from the left; a unit's last symbol has no pair.
+            run = np.flatnonzero(np.r_[True, np.diff(hit) > 1])
+            chosen = hit[(np.arange(len(hit)) - np.repeat(run, np.diff(np.r_[run, len(hit)]))) % 2 == 0]
+            own, made = unit[chosen], to[chosen]
+            # The pairs that each would make: with what lies before it then, and with what follows.
+            before = np.where(chosen > 0, ids[chosen - 1], 0)
+            beside = np.flatnonzero(np.diff(chosen) == 2) + 1
+            before[beside] = made[beside - 1]
+            back = np.where(np.r_[False, np.diff(chosen) == 2], chosen - 2, chosen - 1)
+            left, _ = self._pairs(before, made, (chosen > 0) & (unit[back] == own))
+            after = np.minimum(chosen + 2, len(ids) - 1)
+            right, _ = self._pairs(made, ids[after], (chosen + 2 < len(ids)) & (unit[after] == own))
+            early = np.minimum(left, right) <= rank[chosen]
+            # Of a unit's chosen ones those up to its first early one.
+            begin = np.flatnonzero(np.r_[True, own[1:] != own[:-1]])
+            count = np.cumsum(early) - early
+            chosen_ok = count == np.repeat(count[begin], np.diff(np.r_[begin, len(own)]))
+            chosen, made = chosen[chosen_ok], made[chosen_ok]
+            ids[chosen] = made
+            keep = np.ones(len(ids), bool)
+            keep[chosen + 1] = False
+            place = np.cumsum(keep) - 1
+            ids, unit, rank, to = ids[keep], unit[keep], rank[keep], to[keep]
+            fresh = place[chosen]
+            fresh = np.unique(np.r_[fresh, fresh[fresh > 0] - 1])
+            follow = np.minimum(fresh + 1, len(ids) - 1)
+            rank[fresh], to[fresh] = self._pairs(ids[fresh], ids[follow], (fresh + 1 < len(ids)) & (unit[follow] == unit[fresh]))
         return out.tolist()
 
+    def _pairs(self, a: np.ndarray, b: np.ndarray, ok: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Rank and merged symbol of each pair; UNRANKED where there is none."""
+        key = a * self.width + b
+        i = np.searchsorted(self.keys, key)
+        i[i == len(self.keys)] = 0
+        hit = ok & (self.keys[i] == key)
+        return np.where(hit, self.ranks[i], UNRANKED), np.where(hit, self.merged[i], 0)
+
     def _learn(self, units: set[str]) -> None:
         if len(self.known) + len(units) > CACHE_UNITS:
             self.known.clear()
@@ -176,4 +203,4 @@ def token_counts(docs: DataFrame, model_file: str, limit: int = 4096, id_col: st
                 names=["doc_id", "n_bytes", "n_tokens", "over_limit"],
             )
 
-    return kept.mapInArrow(run, "doc_id long, n_bytes long, n_tokens long, over_limit boolean")
+    return kept.mapInArrow(at.frugal(run), "doc_id long, n_bytes long, n_tokens long, over_limit boolean")
