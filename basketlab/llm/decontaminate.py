@@ -11,9 +11,13 @@ overlap counts if a stretch of at least ``LEAST`` words (or the whole item, if s
 ``PERCENT`` per cent of its words equal.
 
 The hash, the join and the comparison stay in one generated stage: a document's words are
-never shuffled.  Items are dealt to the join in blocks of ``BLOCK_HASHES`` seeds, each of
-them small enough to be broadcast (checked by counting); more items make more blocks, not a
+never shuffled.  An item is cut into segments of ``SEGMENT`` words, each with the next
+``LEAST - 1`` words, so that every stretch lies in one of them.  Segments are dealt to the join
+in blocks of ``BLOCK_HASHES`` seeds (counted), whose rows (mask, hash, segment, place) and words,
+once a segment, are small enough to be broadcast; more or longer items make more blocks, not a
 larger broadcast.  Items with fewer than ``SPAN`` words are compared as whole word sequences.
+The equal words of an alignment are those in the segments that it hits; an item of up to
+``SEGMENT + LEAST - 1`` words is one segment.
 
 Nulls and empty texts give no hit on either side; rows with null ids take no part in the
 report (documents with a null id stay in ``clean``).  Repeated rows give one report row.
@@ -33,7 +37,7 @@ SHORT_MASKS = ("110001", "100101")
 LEAST = 12
 PERCENT = 75
 BLOCK_HASHES = 400_000
-
+SEGMENT = 256
 
 
 def word_array(text) -> F.Column:
@@ -61,9 +65,9 @@ def seeds_of(rows: DataFrame, masks: tuple, *keep: str) -> DataFrame:
     return rows.select(*keep, F.inline(F.array(*hashes)))
 
 
-def overlap(words, item, shift) -> F.Column:
-    """array(struct(i, sum, best, all)) of one element: ``all`` equal words over the item, and
-    ``best`` in the best window of LEAST places (or of the whole item)."""
+def overlap(words, item, shift, core) -> F.Column:
+    """array(struct(i, sum, best, all)) of one element: ``all`` equal words over the first ``core``
+    places, and ``best`` in the best window of LEAST places (or of the whole item)."""
     n = F.size(item)
     hit = F.transform(
         F.sequence(F.lit(0), n - 1),
@@ -74,7 +78,7 @@ def overlap(words, item, shift) -> F.Column:
     def scan(flags):
         def step(a, x):
             total = a["sum"] + x - F.when(a["i"] >= width, F.get(flags, a["i"] - width)).otherwise(0)
-            return F.struct((a["i"] + 1).alias("i"), total.alias("sum"), F.greatest(a["best"], total).alias("best"), (a["all"] + x).alias("all"))
+            return F.struct((a["i"] + 1).alias("i"), total.alias("sum"), F.greatest(a["best"], total).alias("best"), (a["all"] + F.when(a["i"] < core, x).otherwise(0)).alias("all"))
 
         return F.aggregate(flags, F.struct(F.lit(0).alias("i"), F.lit(0).alias("sum"), F.lit(0).alias("best"), F.lit(0).alias("all")), step)
 
@@ -82,32 +86,46 @@ def overlap(words, item, shift) -> F.Column:
     return F.transform(F.array(hit), scan)
 
 
+def segments(b: DataFrame) -> DataFrame:
+    """(item_id, n, start, core, w) of items (item_id, w): their segments, where these start, and
+    how many words lie in no later one."""
+    n = F.size("w")
+    last = F.greatest(F.lit(0), F.floor((n - LEAST) / SEGMENT).cast("int"))
+    cut = b.select("item_id", "w", n.alias("n"), F.explode(F.sequence(F.lit(0), last)).alias("k"), last.alias("last"))
+    start = F.col("k") * SEGMENT
+    width = F.when(F.col("k") == F.col("last"), F.col("n") - start).otherwise(F.lit(SEGMENT + LEAST - 1))
+    return cut.select("item_id", "n", start.alias("start"), F.when(F.col("k") == F.col("last"), F.col("n") - start).otherwise(F.lit(SEGMENT)).alias("core"), F.slice("w", start + 1, width).alias("w"))
+
+
 def hits(docs: DataFrame, items: DataFrame, id_col: str, text_col: str, item_col: str, item_text: str) -> DataFrame:
-    """(doc_id, item_id, shift, matched, best, n): verified alignments, one row each."""
+    """(doc_id, item_id, shift, start, matched, best, n): verified alignments of segments; a row may repeat."""
     d = docs.select(F.col(id_col).cast("long").alias("doc_id"), word_array(F.col(text_col)).alias("w"))
     b = items.select(F.col(item_col).cast("long").alias("item_id"), word_array(F.col(item_text)).alias("w")).where("item_id is not null").distinct()
-    found = seeded(d, b.where(F.size("w") >= LEAST), MASKS)
+    found = seeded(d, segments(b.where(F.size("w") >= LEAST)), MASKS)
     few = b.where((F.size("w") >= SPAN) & (F.size("w") < LEAST))
-    return found.unionByName(seeded(d, few, SHORT_MASKS)) if few.limit(1).count() else found
+    return found.unionByName(seeded(d, segments(few), SHORT_MASKS)) if few.limit(1).count() else found
 
 
 def seeded(d: DataFrame, b: DataFrame, masks: tuple) -> DataFrame:
-    """The hits of one set of masks."""
-    at_item = places(b, masks, "item_id")
+    """The hits of one set of masks.  A segment's key is the hash of its item, place and words."""
+    b = b.withColumn("key", F.xxhash64("item_id", "start", "n", "w"))
+    at_item = places(b, masks, "key")
     n_blocks = max(1, -(-at_item.count() * len(masks) // BLOCK_HASHES))
     at_doc = places(d.where("doc_id is not null"), masks, "doc_id")
     found = None
     for k in range(n_blocks):
         # A block holds about BLOCK_HASHES seeds (counted above), whatever the tables' sizes.
-        part = at_item.where(F.pmod(F.xxhash64("item_id"), F.lit(n_blocks)) == k)
-        seeds = seeds_of(part.withColumnsRenamed({"w": "item", "pos": "at"}).withColumn("pos", F.col("at")), masks, "item_id", "item", "at")
+        here = F.pmod(F.col("key"), F.lit(n_blocks)) == k
+        part = at_item.where(here)
+        seeds = seeds_of(part.withColumn("at", F.col("pos")), masks, "key", "at")
         # A place without an item's pair of end words has no hit under any mask.
         near = at_doc.join(F.broadcast(part.select("ends").distinct()), "ends", "left_semi")
         got = seeds_of(near, masks, "doc_id", "w", "pos").join(F.broadcast(seeds), ["mask", "hash"])
-        got = got.select("doc_id", "item_id", (F.col("pos") - F.col("at")).alias("shift"), "w", "item")
-        got = got.select("doc_id", "item_id", "shift", F.size("item").alias("n"), F.inline(overlap(F.col("w"), F.col("item"), F.col("shift"))))
+        got = got.select("doc_id", "key", (F.col("pos") - F.col("at")).alias("shift"), "w")
+        got = got.join(F.broadcast(b.where(here).withColumnRenamed("w", "item")), "key")
+        got = got.select("doc_id", "item_id", "shift", "start", "n", F.inline(overlap(F.col("w"), F.col("item"), F.col("shift"), F.col("core"))))
         got = got.where(100 * F.col("best") >= PERCENT * F.least("n", F.lit(LEAST)))
-        got = got.select("doc_id", "item_id", "shift", F.col("all").alias("matched"), "best", "n")
+        got = got.select("doc_id", "item_id", (F.col("shift") - F.col("start")).alias("shift"), "start", F.col("all").alias("matched"), "best", "n")
         found = got if found is None else found.unionByName(got)
     return found
 
@@ -126,7 +144,7 @@ def short_hits(docs: DataFrame, items: DataFrame, id_col: str, text_col: str, it
         rows = rows.select("doc_id", "shift", "seq", F.xxhash64("seq").alias("hash"))
         for k in range(blocks):
             got = rows.join(F.broadcast(part.where(F.pmod(F.xxhash64("item_id"), F.lit(blocks)) == k)), "hash").where(F.concat_ws(" ", "item") == F.col("seq"))
-            got = got.select("doc_id", "item_id", "shift", F.lit(n).alias("matched"), F.lit(n).alias("best"), F.lit(n).alias("n"))
+            got = got.select("doc_id", "item_id", "shift", F.lit(0).alias("start"), F.lit(n).alias("matched"), F.lit(n).alias("best"), F.lit(n).alias("n"))
             found = got if found is None else found.unionByName(got)
     return found
 
@@ -138,7 +156,9 @@ def report(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text_col:
     short = short_hits(docs, items, id_col, text_col, item_col, item_text)
     if short is not None:
         found = found.unionByName(short)
-    return found.groupBy("doc_id", "item_id").agg(
+    once = found.groupBy("doc_id", "item_id", "n", "shift", "start").agg(F.max("matched").alias("matched"), F.max("best").alias("best"))
+    aligned = once.groupBy("doc_id", "item_id", "n", "shift").agg(F.greatest(F.sum("matched"), F.max("best")).alias("matched"), F.max("best").alias("best"))
+    return aligned.groupBy("doc_id", "item_id").agg(
         F.max("matched").cast("long").alias("matched"), F.max("best").cast("long").alias("best"), F.max("n").cast("long").alias("n_words"))
 
 
