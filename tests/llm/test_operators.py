@@ -7,6 +7,7 @@ from itertools import combinations
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from basketlab.llm import byte_bpe, decontaminate, html_labeller, jaccard_join, langid, licences, pivot_search, quality, toxicity
 from basketlab.llm import queries as q
@@ -54,9 +55,41 @@ def test_byte_bpe_of_long_words():
     enc = tiktoken.Encoding("own", pat_str=tok.PATTERN, mergeable_ranks=c.ranks, special_tokens={})
     texts = ["x" * 100_000, "日本語漢字" * 6700, "-=" * 3000 + "-", "".join(r.choices("etaoinshrdlu", k=4000)), "".join(r.choices("ab", k=3000))]
     texts.append(" ".join("".join(r.choices("ab", k=900 + k)) for k in range(40)))  # many words below LONG_BYTES
-    for text, words in zip(texts, c.encode(texts)):
-        assert [int(i) for w in words for i in w[1].split(" ")] == enc.encode_ordinary(text)
-        assert b"".join(w[2] for w in words) == text.encode()
+    for text, (ids, raw) in zip(texts, c.encode(texts)):
+        assert list(map(int, ids.split())) == enc.encode_ordinary(text)
+        assert raw == text.encode()
+
+
+def test_bpe_operators_on_whole_tables(spark, data):
+    """Both operators over all documents, against the libraries."""
+    import sentencepiece
+    import tiktoken
+
+    texts = {r.doc_id: r.text or "" for r in spark.read.parquet(f"{data}/documents.parquet").collect()}
+    enc = tiktoken.Encoding("own", pat_str=tok.PATTERN, mergeable_ranks=byte_bpe.read_ranks(tok.path("byte_bpe_50k.tiktoken")), special_tokens={})
+    for r in q.op6_byte_bpe(spark, data).collect():
+        ids = enc.encode_ordinary(texts[r.doc_id])
+        assert (r.n_tokens, r.ids_sha256) == (len(ids), hashlib.sha256(" ".join(map(str, ids)).encode()).hexdigest())
+        assert r.decoded_sha256 == hashlib.sha256(texts[r.doc_id].encode()).hexdigest() and r.round_trip
+    sp = sentencepiece.SentencePieceProcessor(model_file=tok.path("piece_bpe_32k.model"))
+    got = {r.doc_id: (r.n_bytes, r.n_tokens) for r in q.op7_token_counts(spark, data).collect()}
+    assert got == {i: (len(t.encode()), len(sp.encode(t))) for i, t in texts.items()}
+
+
+def test_piece_counts_of_long_units():
+    import random
+    import time
+
+    import sentencepiece
+
+    path, r = tok.path("piece_bpe_32k.model"), random.Random(6)
+    sp, c = sentencepiece.SentencePieceProcessor(model_file=path), PieceCounter(tok.path("piece_bpe_32k.model"))
+    texts = ["".join(r.choices(a, k=200_000)) for a in ("abcdefghijklmnopqrstuvwxyz", "x", "0123456789abcdef")]
+    texts += ["".join(r.choices(r.choice(["ab", "the ing", "aaab", "éaß日 x", "▁ a"]), k=r.randint(1, 60))) for _ in range(2000)]
+    began = time.time()
+    got = c.counts(texts)
+    assert time.time() - began < 60
+    assert got == [len(x) for x in sp.encode(texts)]
 
 
 def test_piece_counts_are_the_librarys(odd, empty):
@@ -250,6 +283,42 @@ def test_decontamination_finds_regular_substitutions(spark):
     assert {(r.doc_id, r.item_id) for r in decontaminate.report(docs, held).collect()} == want
 
 
+def test_decontamination_by_long_items(spark):
+    """An item of 20,000 words is cut into segments; stretches over their seams are found, and
+    equal words are counted once."""
+    words = [f"long{k}" for k in range(20_000)]
+    near = words[:600]
+    near[100:103] = ["a", "b", "c"]
+    rows = [(1, "x " + " ".join(words[250:262]) + " y"), (2, " ".join(words[10_000:10_900])), (3, " ".join(words[250:258])), (4, " ".join(near)), (5, "unrelated words " * 30), (6, " ".join(words[-12:]))]
+    docs, items = spark.createDataFrame(rows, "doc_id long, text string"), spark.createDataFrame([(7, " ".join(words))], "item_id long, text string")
+    got = {r.doc_id: (r.item_id, r.matched, r.best, r.n_words) for r in decontaminate.report(docs, items).collect()}
+    assert got == {1: (7, 12, 12, 20_000), 2: (7, 900, 12, 20_000), 4: (7, 597, 12, 20_000), 6: (7, 12, 12, 20_000)}
+
+
+def test_decontamination_of_a_whole_table(spark, data):
+    """The query against every alignment of every document and item."""
+    want = set()
+    split = re.compile(r"[\x00-/:-@\[-`{-\x7f]+").split
+    docs = {r.doc_id: [w for w in split((r.text or "").lower()) if w] for r in spark.read.parquet(f"{data}/documents.parquet").collect()}
+    items = {r.item_id: [w for w in split((r.text or "").lower()) if w] for r in spark.read.parquet(f"{data}/benchmark.parquet").collect()}
+    place = {}
+    for i, w in items.items():
+        for k, x in enumerate(w):
+            place.setdefault(x, []).append((i, k))
+    for d, w in docs.items():
+        equal = {}
+        for k, x in enumerate(w):
+            for i, at in place.get(x, ()):
+                equal.setdefault((i, k - at), []).append(at)
+        for (i, _), hits in equal.items():
+            n = len(items[i])
+            width, flags = min(n, 12), np.zeros(n, int)
+            flags[hits] = 1
+            if 100 * np.convolve(flags, np.ones(width, int), "valid").max() >= 75 * width:
+                want.add((d, i))
+    assert {(r.doc_id, r.item_id) for r in q.op5_decontamination(spark, data).collect()} == want and want
+
+
 def test_pivot_search_is_exact(spark):
     r = np.random.default_rng(2)
     v = r.normal(0, 0.2, (400, 8))
@@ -390,3 +459,21 @@ def test_pipeline_keeps_what_each_stage_says(spark, data):
     assert ids[3] == set(components_of([(i, text[i]) for i in sorted(ids[2])]).values())
     assert len(ids[1]) > 0.95 * len(ids[0])
     assert p.STAGES[-1][1](spark, frame, data).count() == len(ids[-1])
+
+
+def test_pipeline_on_odd_repeated_and_empty_tables(spark, data, tmp_path):
+    """``run`` itself: nulls, empty and very long texts, repeated rows, a clashing column."""
+    import corpus_pipeline as p
+
+    docs = spark.read.parquet(f"{data}/documents.parquet").withColumn("node", F.when(F.col("doc_id") >= 0, "n"))
+    long = "one long text of common words, " * 4000
+    odd = spark.createDataFrame([(9001, None, "en", "s", 0, "n"), (9002, "", "en", "s", 0, "n"), (9003, long, "en", "s", len(long), "n"), (9003, long, "en", "s", len(long), "n"), (9004, long, "en", "s", len(long), "n"), (9005, "42 -- 17", None, None, None, None)], docs.schema)
+    spark.read.parquet(f"{data}/labels.parquet").write.parquet(f"{tmp_path}/labels.parquet")
+    spark.read.parquet(f"{data}/benchmark.parquet").write.parquet(f"{tmp_path}/benchmark.parquet")
+    docs.unionByName(docs.limit(20)).unionByName(odd).write.parquet(f"{tmp_path}/documents.parquet")
+    got = [r.doc_id for r in p.run(spark, str(tmp_path)).collect()]
+    plain = {r.doc_id for r in p.run(spark, data).collect()}
+    assert len(got) == len(set(got)) and {9001, 9002, 9004, 9005}.isdisjoint(got)
+    assert len(plain ^ (set(got) - {9003})) <= 0.02 * len(plain)
+    docs.limit(0).write.mode("overwrite").parquet(f"{tmp_path}/documents.parquet")
+    assert p.run(spark, str(tmp_path)).count() == 0
