@@ -6,6 +6,7 @@ from __future__ import annotations
 from collections import Counter, defaultdict
 from itertools import combinations
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -15,6 +16,9 @@ from . import generate, layout
 from .shared import cut
 
 
+ROWS_A_BATCH = 4096
+
+
 class Prepared:
     """A view with item ids, and what the baselines share."""
 
@@ -36,37 +40,63 @@ class Prepared:
         return self.spark.createDataFrame([(len(s), ",".join(self.names[i] for i in s), int(n)) for s, n in frequent.items()], "level int, itemset string, support long")
 
 
-def trie_of(itemsets) -> dict:
-    """Nested prefixes; a set's number stands under the key -1."""
-    root: dict = {}
+def by_prefix(itemsets) -> dict:
+    """Number of each set by length and prefix: prefix -> (last items, numbers), both arrays."""
+    table: dict = defaultdict(list)
     for k, s in enumerate(itemsets):
-        node = root
-        for i in s:
-            node = node.setdefault(i, {})
-        node[-1] = k
-    return root
-
-
-def _walk(node: dict, items: list, at: int, hit: Counter) -> None:
-    for k in range(at, len(items)):
-        child = node.get(items[k])
-        if child is not None:
-            n = child.get(-1)
-            if n is not None:
-                hit[n] += 1
-            _walk(child, items, k + 1, hit)
+        table[s[:-1]].append((s[-1], k))
+    return {p: tuple(np.array(x, np.int64) for x in zip(*sorted(v))) for p, v in table.items()}
+
+
+def count_batch(item: np.ndarray, row: np.ndarray, n_rows: int, table: dict, deeper: set, hit: np.ndarray) -> None:
+    """Add the counts of a batch of baskets (ids and row numbers) by depth-first search over the
+    sets' prefixes: bitmaps of rows by item, one vector AND for all last items of a prefix."""
+    if not len(item):
+        return
+    ids, at = np.unique(item, return_inverse=True)
+    words = -(-n_rows // 64)
+    flat = np.zeros((len(ids), words * 64), bool)
+    flat[at, row] = True
+    bits = np.packbits(flat, axis=1, bitorder="little").view(np.uint64)
+    place = {int(i): k for k, i in enumerate(ids)}
+
+    def go(prefix: tuple, own):
+        last, number = table.get(prefix, (np.zeros(0, np.int64), None))
+        k = np.searchsorted(ids, last)
+        k[k == len(ids)] = 0
+        here = np.flatnonzero(ids[k] == last)
+        if len(here):
+            both = bits[k[here]] if own is None else bits[k[here]] & own
+            hit[number[here]] += np.bitwise_count(both).sum(1, dtype=np.int64)
+        for i in deeper.get(prefix, ()):
+            j = place.get(i)
+            if j is not None:
+                x = bits[j] if own is None else bits[j] & own
+                if x.any():
+                    go((*prefix, i), x)
+
+    go((), None)
 
 
 def count_horizontal(hil: DataFrame, itemsets: list[tuple]) -> dict[tuple, int]:
     """One scan of the row lists; partial counts per task, summed by key."""
-    held = hil.sparkSession.sparkContext.broadcast(trie_of(itemsets))
+    table = by_prefix(itemsets)
+    deeper: dict = defaultdict(set)
+    for p in table:
+        for k in range(len(p)):
+            deeper[p[:k]].add(p[k])
+    held = hil.sparkSession.sparkContext.broadcast((table, {p: sorted(x) for p, x in deeper.items()}, len(itemsets)))
 
     def run(batches):
-        hit: Counter = Counter()
+        table, deeper, n = held.value
+        hit = np.zeros(n, np.int64)
         for b in batches:
-            for items in b.column(0).to_pylist():
-                _walk(held.value, items, 0, hit)
-        yield pa.RecordBatch.from_arrays([pa.array(list(hit), pa.int64()), pa.array(list(hit.values()), pa.int64())], names=["n", "cnt"])
+            for k in range(0, b.num_rows, ROWS_A_BATCH):
+                lists = b.column(0).slice(k, ROWS_A_BATCH)
+                lens = np.diff(lists.offsets.to_numpy())
+                count_batch(lists.flatten().to_numpy(zero_copy_only=False).astype(np.int64), np.repeat(np.arange(len(lists)), lens), len(lists), table, deeper, hit)
+        some = np.flatnonzero(hit)
+        yield pa.RecordBatch.from_arrays([pa.array(some), pa.array(hit[some])], names=["n", "cnt"])
 
     got = hil.select("items").mapInArrow(run, "n long, cnt long").groupBy("n").agg(F.sum("cnt").alias("cnt")).collect()  # one row per candidate
     return {itemsets[r.n]: int(r.cnt) for r in got}
@@ -207,7 +237,8 @@ def bitvector(p: Prepared) -> dict:
 
 
 class FloorStore:
-    """Pair tid-lists kept at a floor: later minSups are quick, but only above the floor."""
+    """Pair tid-lists kept at a floor: later minSups are quick, but only above the floor.  Asked
+    level by level (``query``), or by whole prefix classes, depth first (``query_classes``)."""
 
     def __init__(self, baskets: DataFrame, floor: float):
         self.p = Prepared(baskets, floor)
@@ -219,16 +250,43 @@ class FloorStore:
         self.lists = cut(both)
         self.pairs = {tuple(r["items"]): int(r.n) for r in self.lists.groupBy("items").agg(F.sum(F.size("offs")).alias("n")).where(F.col("n") >= self.floor).collect()}
 
-    def query(self, minsup: float) -> dict:
+    def _start(self, minsup: float) -> tuple[dict, DataFrame]:
         need = bk.threshold(minsup, self.p.total)
         if need < self.floor:
             raise ValueError(f"a store built for {self.floor} can't answer {need}")
         self.p.need, self.p.f1 = need, {s: n for s, n in self.p.items.items() if n >= need}
         start = {s: n for s, n in self.pairs.items() if n >= need}
-        if not start:
-            return dict(self.p.f1)
-        lists = self.lists.join(F.broadcast(self.p.spark.createDataFrame([(list(s),) for s in start], "items array<int>")), "items", "left_semi")
-        return column_wise(self.p, start, lists)
+        kept = self.p.spark.createDataFrame([(list(s),) for s in start], "items array<int>")
+        return start, self.lists.join(F.broadcast(kept), "items", "left_semi")
+
+    def query(self, minsup: float) -> dict:
+        start, lists = self._start(minsup)
+        return column_wise(self.p, start, lists) if start else dict(self.p.f1)
+
+    def query_classes(self, minsup: float) -> dict:
+        """A class's pair lists meet in one task (the form's own weakness) and are joined there,
+        each set with its later siblings."""
+        start, lists = self._start(minsup)
+        need = self.p.need
+
+        def within(table: pa.Table) -> pa.Table:
+            parts: dict = defaultdict(list)
+            for items, block, offs in zip(table["items"].to_pylist(), table["block"].to_pylist(), table["offs"].to_pylist()):
+                parts[tuple(items)].append((np.int64(block) << 32) + np.array(offs, np.int64))
+            out = []
+
+            def grow(members):
+                for k, (s, x) in enumerate(members):
+                    found = [((*s, t[-1]), np.intersect1d(x, y, assume_unique=True)) for t, y in members[k + 1 :]]
+                    found = [(t, y) for t, y in found if len(y) >= need]
+                    out.extend((list(t), len(y)) for t, y in found)
+                    grow(found)
+
+            grow([(s, np.concatenate(x)) for s, x in sorted(parts.items())])
+            return pa.table({"items": pa.array([o[0] for o in out], pa.list_(pa.int32())), "n": pa.array([o[1] for o in out], pa.int64())})
+
+        got = lists.groupBy(F.element_at("items", 1)).applyInArrow(within, "items array<int>, n long").collect()  # frequent sets only
+        return dict(self.p.f1) | start | {tuple(r["items"]): int(r.n) for r in got}
 
 
 def fp_growth(p: Prepared) -> dict:

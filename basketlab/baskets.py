@@ -23,6 +23,8 @@ VIEWS = {
         SELECT l_orderkey, l_linenumber, concat('flag=', l_returnflag) AS item FROM lineitem
         UNION ALL SELECT l_orderkey, l_linenumber, concat('status=', l_linestatus) FROM lineitem
         UNION ALL SELECT l_orderkey, l_linenumber, concat('quantity=', CAST(CAST(floor(l_quantity / 10) AS INT) AS STRING)) FROM lineitem
+        UNION ALL SELECT l_orderkey, l_linenumber, concat('discount=', CAST(CAST(round(l_discount * 100) AS INT) AS STRING)) FROM lineitem
+        UNION ALL SELECT l_orderkey, l_linenumber, concat('tax=', CAST(CAST(round(l_tax * 100) AS INT) AS STRING)) FROM lineitem
         UNION ALL SELECT l_orderkey, l_linenumber, concat('year=', CAST(year(l_shipdate) AS STRING)) FROM lineitem
         UNION ALL SELECT l_orderkey, l_linenumber, concat('brand=', p_brand) FROM lineitem JOIN part ON l_partkey = p_partkey
         UNION ALL SELECT l_orderkey, l_linenumber, concat('type=', p_type) FROM lineitem JOIN part ON l_partkey = p_partkey

@@ -12,6 +12,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 W0, W1 = 256, 1  # fixed values: the published weights
+ISLAND_CHUNK = 1 << 17  # bits whose runs one window partition finds
 
 
 def log2_of(w: int) -> int:
@@ -129,26 +130,46 @@ def choose_weight(mean_gap: float) -> int:
     return 1 << max(0, round(np.log2(max(1.0, 0.69 * mean_gap))))
 
 
-def size_frame(baskets: DataFrame, n_bits, w0: int = W0, w1: int = W1, group=("item_id", "block")) -> DataFrame:
-    """bits and run counts of every vector, by gaps-and-islands over (group, off); one window
-    pass, no codec.  ``n_bits``: a column or the name of one."""
-    by = Window.partitionBy(*group).orderBy("off")
-    n = F.col(n_bits) if isinstance(n_bits, str) else n_bits
-    z, o = log2_of(w0), log2_of(w1)
-    x = baskets.select(*group, "off", n.alias("n_bits")).withColumn("gap", F.col("off") - F.coalesce(F.lag("off").over(by), F.lit(-1)) - 1)
+def islands(baskets: DataFrame, group=("item_id", "block"), chunk: int = ISLAND_CHUNK) -> DataFrame:
+    """(group, first, last, ones, gap): the runs of ones of every vector and the zeros before each.
+    Runs are found within chunks of ``chunk`` bits, so that a long vector is many tasks' work; only
+    the two outer runs of a chunk meet along the whole vector, where seams are closed."""
+    group = list(group)
+    x = baskets.select(*group, F.floor(F.col("off") / chunk).alias("chunk"), F.col("off").cast("long").alias("off"))
+    by = Window.partitionBy(*group, "chunk").orderBy("off")
+    x = x.withColumn("gap", F.col("off") - F.lag("off").over(by) - 1)
     x = x.withColumn("isle", F.sum(F.when(F.col("gap") > 0, 1).otherwise(0)).over(by.rowsBetween(Window.unboundedPreceding, 0)))
-    isle = x.groupBy(*group, "isle", "n_bits").agg(F.count("*").alias("ones"), F.max("gap").alias("gap"), F.max("off").alias("last"))
+    isle = x.groupBy(*group, "chunk", "isle").agg(F.min("off").alias("first"), F.max("off").alias("last"), F.count("*").alias("ones"), F.max("gap").alias("gap"))
+    outer = isle.withColumn("top", F.max("isle").over(Window.partitionBy(*group, "chunk")))
+    edge = (F.col("isle") == 0) | (F.col("isle") == F.col("top"))
+    inner = outer.where(~edge).select(*group, "first", "last", "ones", "gap")
+    along = Window.partitionBy(*group).orderBy("first")
+    ends = outer.where(edge).withColumn("before", F.coalesce(F.lag("last").over(along), F.lit(-1)))
+    ends = ends.withColumn("gap", F.when(F.col("isle") == 0, F.col("first") - F.col("before") - 1).otherwise(F.col("gap")))
+    ends = ends.withColumn("run", F.sum(F.when((F.col("gap") > 0) | (F.col("first") == 0), 1).otherwise(0)).over(along.rowsBetween(Window.unboundedPreceding, 0)))
+    closed = ends.groupBy(*group, "run").agg(F.min("first").alias("first"), F.max("last").alias("last"), F.sum("ones").alias("ones"), F.max("gap").alias("gap"))
+    return inner.unionByName(closed.drop("run"))
+
+
+def size_frame(baskets: DataFrame, n_bits, w0: int = W0, w1: int = W1, group=("item_id", "block"), chunk: int = ISLAND_CHUNK) -> DataFrame:
+    """bits and run counts of every vector, by gaps-and-islands over (group, off), no codec.
+    ``n_bits``: a column or value that is the same for all rows of a vector."""
+    group = list(group)
+    z, o = log2_of(w0), log2_of(w1)
     cost = lambda r, w, k: F.floor(r / F.lit(w)) + 1 + k
-    per = isle.groupBy(*group, "n_bits").agg(
+    per = islands(baskets, group, chunk).groupBy(*group).agg(
         F.sum(cost(F.col("ones"), w1, o) + F.when(F.col("gap") > 0, cost(F.col("gap"), w0, z)).otherwise(0)).alias("inner"),
         F.sum("ones").alias("n_ones"), F.max("last").alias("last"), F.count("*").alias("one_runs"),
-        F.sum(F.when(F.col("gap") > 0, 1).otherwise(0)).alias("zero_runs"),
-        F.max(F.when(F.col("isle") == 0, 1).otherwise(0)).alias("zero_first"),
+        F.sum(F.when(F.col("gap") > 0, 1).otherwise(0)).alias("zero_runs"), F.min("first").alias("head"),
     )
+    if isinstance(n_bits, str):
+        per = per.join(baskets.groupBy(*group).agg(F.max(n_bits).alias("n_bits")), group)
+    else:
+        per = per.withColumn("n_bits", n_bits)
     tail = F.col("n_bits") - F.col("last") - 1
-    lead = F.when(F.col("zero_first") == 0, 1 + o).otherwise(0)  # an empty first run of ones
+    lead = F.when(F.col("head") > 0, 1 + o).otherwise(0)  # an empty first run of ones
     return per.select(
         *group, F.col("n_ones").cast("long").alias("n_ones"), F.col("n_bits").cast("long").alias("n_bits"),
         (F.col("inner") + lead + F.when(tail > 0, cost(tail, w0, z)).otherwise(0)).cast("long").alias("bits"),
-        (F.col("one_runs") + F.col("zero_runs") + F.when(F.col("zero_first") == 0, 1).otherwise(0) + F.when(tail > 0, 1).otherwise(0)).cast("long").alias("rle_words"),
+        (F.col("one_runs") + F.col("zero_runs") + F.when(F.col("head") > 0, 1).otherwise(0) + F.when(tail > 0, 1).otherwise(0)).cast("long").alias("rle_words"),
     )

@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 
 from . import codec
 
+SLICE_BYTES = 256 << 20  # of bit rows of two neighbouring levels
 CHUNK_BYTES = 64 << 20
 
 
@@ -77,11 +78,29 @@ class BlockCounter:
             first = stop
 
     def _bits(self, lists, keep, trimmed):
-        left, right = self.plan["left"], self.plan["right"]
+        """Bit rows, in slices of the block so narrow that two levels of nodes fit SLICE_BYTES:
+        counts add up over slices, offsets are joined."""
         words = max(1, -(-self.n_bits // 64))
+        level = self.plan["level"]
+        widest = max([len(lists), *np.unique(level[len(lists):], return_counts=True)[1].tolist()])
+        step = max(1, SLICE_BYTES // (16 * max(1, widest)))
+        whole = np.array([to_words(x, words) for x in lists], np.uint64).reshape(len(lists), words)
+        count, parts = np.zeros(len(level), np.int64), {}
+        for w in range(0, words, step):
+            some, held = self._bit_slice(whole[:, w : w + step], keep, trimmed)
+            count += some
+            for n, x in held.items():
+                if len(x):
+                    parts.setdefault(n, []).append(x + 64 * w)
+        none = np.zeros(0, np.int32)
+        named = {*np.flatnonzero(keep).tolist(), *(trimmed or {})}
+        return count, {n: np.concatenate(parts[n]).astype(np.int32) if n in parts else none for n in named}
+
+    def _bit_slice(self, below, keep, trimmed):
+        left, right = self.plan["left"], self.plan["right"]
+        words = below.shape[1]
         count = np.zeros(len(left), np.int64)
-        below = np.array([to_words(x, words) for x in lists], np.uint64).reshape(len(lists), words)
-        count[: len(lists)] = [len(x) for x in lists]
+        count[: len(below)] = np.bitwise_count(below).sum(1)
         base, held, union = 0, {}, {}
         want = set(np.flatnonzero(keep).tolist())
         of_top: dict[int, list] = {}
@@ -182,7 +201,8 @@ def run_pass(ctv: DataFrame, plan: dict, stored_ids: np.ndarray, written: dict,
 
 def pair_counts(ctv: DataFrame, ids: list[int]) -> DataFrame:
     """(a, b, cnt): the pair pass.  A block's vectors of frequent items are turned back into short
-    horizontal tuples in memory; pairs bump a triangular array; nothing is written."""
+    horizontal tuples in memory; pairs bump one triangular array, whose size the caller checks
+    (Options.pair_limit); nothing is written."""
     order = np.array(sorted(ids), np.int64)
 
     def kernel(table: pa.Table) -> pa.Table:
@@ -195,19 +215,16 @@ def pair_counts(ctv: DataFrame, ids: list[int]) -> DataFrame:
         o = np.lexsort((item, off))
         item, off = item[o], off[o]
         n = len(order)
-        tri: dict | np.ndarray = np.zeros(n * (n - 1) // 2, np.int64) if n <= 8000 else Counter()
+        tri = np.zeros(n * (n - 1) // 2, np.int64)
         for lag in range(1, len(item)):
             same = off[lag:] == off[:-lag]
             if not same.any():
                 break
             a, b = item[:-lag][same], item[lag:][same]
             slot = a * (2 * n - a - 1) // 2 + (b - a - 1)
-            if isinstance(tri, np.ndarray):
-                tri += np.bincount(slot, minlength=len(tri))
-            else:
-                tri.update(dict(zip(*(x.tolist() for x in np.unique(slot, return_counts=True)))))
-        slot = np.flatnonzero(tri) if isinstance(tri, np.ndarray) else np.array(sorted(tri), np.int64)
-        cnt = tri[slot] if isinstance(tri, np.ndarray) else np.array([tri[s] for s in slot.tolist()], np.int64)
+            np.add.at(tri, slot, 1)
+        slot = np.flatnonzero(tri)
+        cnt = tri[slot]
         start = np.arange(n, dtype=np.int64) * (2 * n - np.arange(n, dtype=np.int64) - 1) // 2
         a = np.searchsorted(start, slot, "right") - 1
         b = slot - start[a] + a + 1

@@ -22,12 +22,12 @@ def classify(family) -> dict[tuple, list]:
 
 def classes(family, probes: Counter | None = None) -> list[tuple]:
     """Class generator with shared searches.  For a member of a class the later members are
-    narrowed by one look at each other class that its siblings need: all siblings use it."""
-    table = classify(family)
-    wanted = {p: frozenset(x) for p, x in table.items()}
+    narrowed by one look at each other class that its siblings need: all siblings use it.  In
+    lexicographic order no class looks back at an earlier one, so each is released when done."""
+    wanted = {p: frozenset(x) for p, x in classify(family).items()}
     out: list[tuple] = []
-    for prefix in sorted(table):
-        members = table[prefix]
+    for prefix in sorted(wanted):
+        members = sorted(wanted[prefix])
         for at, t in enumerate(members):
             left = members[at + 1 :]
             base = prefix + (t,)
@@ -39,6 +39,9 @@ def classes(family, probes: Counter | None = None) -> list[tuple]:
                     probes["class looks"] += 1
                 left = [x for x in left if x in other] if other else []
             out += [base + (x,) for x in left]
+        del wanted[prefix]
+        if probes is not None:
+            probes["released"] += 1
     return out
 
 

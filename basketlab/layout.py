@@ -90,6 +90,31 @@ def to_ctv(rows: DataFrame, blocks: DataFrame, w0: int = codec.W0, w1: int = cod
     return data.groupBy("block").applyInArrow(kernel, CTV)
 
 
+def to_ctv_by_block(rows: DataFrame, w0: int = codec.W0, w1: int = codec.W1) -> DataFrame:
+    """The same from rows (block, item_id, tid): a tid's offset is its rank among the block's tids,
+    so that nothing but the shuffle by block comes before the kernel."""
+
+    def kernel(table: pa.Table) -> pa.Table:
+        item = table["item_id"].to_numpy()
+        tids, off = np.unique(table["tid"].to_numpy(), return_inverse=True)
+        n_bits, block = len(tids), table["block"][0].as_py()
+        order = np.lexsort((off, item))
+        item, off = item[order], off[order]
+        cut = np.flatnonzero(np.r_[True, np.diff(item) > 0])
+        ids, ones, weight, payload = [], [], [], []
+        for a, b in zip(cut, np.r_[cut[1:], len(item)]):
+            x = np.unique(off[a:b])
+            w = w0 or codec.choose_weight(n_bits / len(x))
+            ids.append(int(item[a])), ones.append(len(x)), weight.append(w), payload.append(codec.encode(x, n_bits, w, w1))
+        k = len(ids)
+        return pa.table({
+            "level": pa.array([1] * k, pa.int32()), "itemset_id": pa.array(ids, pa.int64()), "items": pa.array([[i] for i in ids], pa.list_(pa.int32())),
+            "block": pa.array([block] * k, pa.int32()), "n_bits": pa.array([n_bits] * k, pa.int32()), "n_ones": pa.array(ones, pa.int32()),
+            "w0": pa.array(weight, pa.int32()), "w1": pa.array([w1] * k, pa.int32()), "payload": pa.array(payload, pa.binary())})
+
+    return rows.select("block", "item_id", "tid").groupBy("block").applyInArrow(kernel, CTV)
+
+
 def from_ctv(ctv: DataFrame) -> DataFrame:
     """(item_id, block, off) of level-1 vectors; decoding goes straight to offsets."""
     def run(batches):

@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from . import baskets as bk
 from . import codec, counter, generate, graph, layout
-from .shared import drop_folder, new_folder
+from .shared import cut, drop_folder, new_folder
 
 
 @dataclass
@@ -20,7 +20,7 @@ class Options:
     w0: int = codec.W0
     w1: int = codec.W1
     pair_method: str = "triangular"  # or join, intersect
-    pair_limit: int = 8000  # frequent items; beyond it pairs are joined
+    pair_limit: int = 4000  # frequent items: a triangle of 64 MB; beyond it pairs are joined
     repr: str = "auto"
     max_candidates: int | None = None
     max_levels_per_pass: int | None = None
@@ -110,14 +110,22 @@ class Store:
 
 
 def build_store(baskets: DataFrame, opts: Options | None = None) -> Store:
-    """Pass 1: row lists become compressed vectors of all items, frequent or not."""
+    """Pass 1: baskets become compressed vectors of all items, frequent or not.  The view is
+    computed once; its rows are shuffled by block, and offsets are ranks within the block's task."""
     o = opts or Options()
     spark = baskets.sparkSession
-    rows, blocks, total = bk.blocked(baskets, o.block_bits)
-    names = [r.item for r in rows.select("item_id", "item").distinct().orderBy("item_id").collect()]
-    folder = _store(spark, layout.to_ctv(rows, blocks, o.w0, o.w1), "pass1")
-    sizes = spark.read.parquet(folder).groupBy("itemset_id").agg(F.sum("n_ones").alias("n"), F.sum(F.octet_length("payload")).alias("b")).collect()
-    return Store(folder, names, total, {r.itemset_id: r.n for r in sizes}, sum(r.b for r in sizes))
+    b = cut(baskets.select("tid", "item"))
+    about = b.agg(F.approx_count_distinct("tid")).first()[0]
+    n_blocks = max(1, -(-int(1.1 * about) // o.block_bits))  # a block's size is a goal, no limit
+    items = cut(bk.dictionary(b))
+    rows = b.join(items.select("item", "item_id"), "item").select(F.pmod(F.xxhash64("tid"), F.lit(n_blocks)).cast("int").alias("block"), "item_id", "tid")
+    vectors = layout.to_ctv_by_block(rows, o.w0, o.w1).sortWithinPartitions("itemset_id", "block")
+    folder = _store(spark, vectors, "pass1")
+    stored = spark.read.parquet(folder)
+    size = stored.agg(F.coalesce(F.sum(F.octet_length("payload")), F.lit(0)).alias("b")).first().b
+    total = stored.groupBy("block").agg(F.max("n_bits").alias("n")).agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n")).first().n
+    known = items.orderBy("item_id").collect()
+    return Store(folder, [r.item for r in known], total, {r.item_id: r.support for r in known}, size)
 
 
 def mine(baskets: DataFrame, minsup: float, **options) -> Result:

@@ -37,15 +37,9 @@ def _rows(spark: SparkSession, sf_dir: str, view: str) -> DataFrame:
     return bk.blocked(bk.view(spark, sf_dir, view))[0]
 
 
-_families: dict = {}
-
-
 def family(spark: SparkSession, sf_dir: str, view: str, minsup: float) -> miner.Result:
-    """A mined family, for the queries that start from one; kept while the session lives."""
-    key = (spark.sparkContext.applicationId, sf_dir, view, minsup)
-    if key not in _families:
-        _families[key] = miner.mine(bk.view(spark, sf_dir, view), minsup)
-    return _families[key]
+    """A mined family, for the queries that start from one; mined anew for each."""
+    return miner.mine(bk.view(spark, sf_dir, view), minsup)
 
 
 # ---------------------------------------------------------------- SQL pieces
@@ -196,6 +190,12 @@ def _mine(name: str, view: str, minsup: float, **options):
 
 
 _mine("mine_order_tags", "order_tags", 0.01)
+_mine("mine_order_tags_low", "order_tags", 0.0025)
+_mine("mine_order_tags_truncated", "order_tags", 0.01, max_levels_per_pass=1)
+_mine("mine_overlapped_cover", "order_tags", 0.01, cover="overlapped")
+_mine("mine_line_attrs", "line_attrs", 0.02)
+_mine("mine_order_name", "order_name", 0.0025)
+_mine("mine_cust_part", "cust_part", 0.0025)
 _mine("mine_doc_words", "doc_word", 0.3)
 _mine("mine_order_brand", "order_brand", 0.0025)
 _mine("mine_user_day_events", "user_day_events", 0.0025)
@@ -238,8 +238,8 @@ def frequent_pairs(spark, sf_dir):
 
 @query(duck_frequent("order_tags", 0.02, deepest=2) + ", p AS (SELECT items[1] AS a, items[2] AS b FROM f WHERE level = 2) SELECT x.a || ',' || x.b || ',' || y.b AS itemset FROM p x JOIN p y ON x.a = y.a AND x.b < y.b JOIN p z ON z.a = x.b AND z.b = y.b")
 def candidates_level3(spark, sf_dir):
-    f2 = family(spark, sf_dir, "order_tags", 0.02).itemsets().where("level = 2")
-    names = family(spark, sf_dir, "order_tags", 0.02).names
+    r = family(spark, sf_dir, "order_tags", 0.02)
+    f2, names = r.itemsets().where("level = 2"), r.names
     ids = spark.createDataFrame([(n, i) for i, n in enumerate(names)], "item string, id int")
     coded = f2.select(F.expr("items[0]").alias("x"), F.expr("items[1]").alias("y")).join(ids.select(F.col("item").alias("x"), F.col("id").alias("i")), "x").join(ids.select(F.col("item").alias("y"), F.col("id").alias("j")), "y")
     return _texts(spark, generate.candidates_frame(coded.select(F.array("i", "j").alias("items"))), names)
@@ -354,26 +354,48 @@ def _baseline(name: str, f, view: str, minsup: float):
     query(duck_mined(view, minsup))(run)
 
 
-_baseline("apriori_order_tags", bl.apriori, "order_tags", 0.02)
-_baseline("clique_order_tags", bl.clique_tidlist, "order_tags", 0.02)
+_baseline("apriori_order_tags", bl.apriori, "order_tags", 0.01)
+_baseline("clique_order_tags", bl.clique_tidlist, "order_tags", 0.01)
+_baseline("column_wise_order_tags", bl.column_wise, "order_tags", 0.01)
+_baseline("bitvector_order_tags", bl.bitvector, "order_tags", 0.01)
 _baseline("column_wise_doc_words", bl.column_wise, "doc_word", 0.4)
 _baseline("bitvector_order_brand", bl.bitvector, "order_brand", 0.01)
 _baseline("fp_growth_order_tags", bl.fp_growth, "order_tags", 0.02)
 
 
-@query(duck_mined("order_tags", 0.02))
+@query(duck_mined("order_tags", 0.01))
 def count_known_itemsets(spark, sf_dir):
-    p = bl.Prepared(bk.view(spark, sf_dir, "order_tags"), 0.02)
-    return p.named(bl.count_known(p, family(spark, sf_dir, "order_tags", 0.02).frequent))
+    r = family(spark, sf_dir, "order_tags", 0.01)
+    p = bl.Prepared(bk.view(spark, sf_dir, "order_tags"), 0.01)
+    return p.named(bl.count_known(p, r.frequent))
 
 
-@query(duck_mined("user_day_events", 0.02))
-def floor_store_query(spark, sf_dir):
-    s = bl.FloorStore(bk.view(spark, sf_dir, "user_day_events"), 0.01)
-    return s.p.named(s.query(0.02))
+@query(duck_mined("order_tags", 0.01))
+def floor_store_order_tags(spark, sf_dir):
+    """A floor of 0.5 % asked at 1 %, by the lists of pairs."""
+    s = bl.FloorStore(bk.view(spark, sf_dir, "order_tags"), 0.005)
+    return s.p.named(s.query(0.01))
 
 
-@query()
+@query(duck_mined("order_tags", 0.01))
+def floor_classes_order_tags(spark, sf_dir):
+    """The same by whole prefix classes, depth first."""
+    s = bl.FloorStore(bk.view(spark, sf_dir, "order_tags"), 0.005)
+    return s.p.named(s.query_classes(0.01))
+
+
+METHODS = ("doubling", "kept store", "level-wise", "foreknowledge", "clique")
+
+
+@query(duck_frequent("order_tags", 0.01) + f"SELECT method, level, count(*)::BIGINT AS itemsets, sum(support)::BIGINT AS support FROM f, (SELECT unnest({list(METHODS)}) AS method) m GROUP BY method, level")
+def methods_agree(spark, sf_dir):
+    """Sets and supports by level of every compared method at one minSup."""
+    found = workloads.compare(bk.view(spark, sf_dir, "order_tags"), 0.01, METHODS)
+    rows = [(m, len(s), int(n)) for m, (_, sets) in found.items() for s, n in sets.items()]
+    return spark.createDataFrame(rows, "method string, level int, support long").groupBy("method", "level").agg(F.count("*").alias("itemsets"), F.sum("support").alias("support"))
+
+
+@query("SELECT * FROM (VALUES " + ", ".join(f"('{m}', '{f}', {str(c).lower()}, '{g}', '{n}', '{r}')" for m, f, c, g, n, r in bl.TRAITS) + ") t(method, format, compressed, generator, scans, restriction)")
 def baseline_traits(spark, sf_dir):
     return bl.traits(spark)
 
@@ -444,8 +466,9 @@ def subset_table(spark, sf_dir):
 
 @query(duck_frequent("order_tags", 0.02) + "SELECT level, count(*)::BIGINT AS itemsets, sum(support)::BIGINT AS support FROM f GROUP BY level")
 def levels_union(spark, sf_dir):
-    x = family(spark, sf_dir, "order_tags", 0.02).itemsets()
-    parts = [x.where(F.col("level") == k) for k in range(1, len(family(spark, sf_dir, "order_tags", 0.02).levels()) + 1)]
+    r = family(spark, sf_dir, "order_tags", 0.02)
+    x = r.itemsets()
+    parts = [x.where(F.col("level") == k) for k in range(1, len(r.levels()) + 1)]
     u = parts[0]
     for p in parts[1:]:
         u = u.unionByName(p)
@@ -501,9 +524,8 @@ def dense_tids(spark, sf_dir):
 @query(dense("order_tags") + "SELECT item, (last - ones + 1)::INTEGER AS first_off, ones::BIGINT AS ones FROM r WHERE ones >= 5")
 def tid_runs(spark, sf_dir):
     rows, _ = _dense_rows(spark, sf_dir, "order_tags")
-    by = Window.partitionBy("item_id").orderBy("off")
-    x = rows.withColumn("isle", F.col("off") - F.row_number().over(by))
-    return x.groupBy(F.col("item_id").alias("item"), "isle").agg(F.min("off").alias("first_off"), F.count("*").alias("ones")).where("ones >= 5").select("item", "first_off", "ones")
+    x = codec.islands(rows).where("ones >= 5")
+    return x.select(F.col("item_id").alias("item"), F.col("first").cast("int").alias("first_off"), "ones")
 
 
 SLICES = "FROM (SELECT DISTINCT l_orderkey, p_brand, r_name, c_mktsegment FROM lineitem JOIN part ON l_partkey = p_partkey JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey) x"
@@ -579,10 +601,32 @@ def pruning_extract(spark, sf_dir):
     return workloads.pruning_extract(spark, sf_dir, "order_tags", 0.02)
 
 
-@query()
+@query(f"SELECT count(DISTINCT tid)::BIGINT AS n_baskets, count(DISTINCT item)::BIGINT AS n_items, true AS baskets_within, true AS items_within FROM ({bk.duck_view('order_part')}) v")
 def planning_estimates(spark, sf_dir):
-    """Approximate sizes for planning: baskets and items."""
-    return bk.view(spark, sf_dir, "order_part").agg(F.approx_count_distinct("tid").alias("n_baskets"), F.approx_count_distinct("item").alias("n_items"))
+    """Approximate sizes for planning, and whether they lie within a tenth of the exact ones."""
+    x = bk.view(spark, sf_dir, "order_part").agg(F.count_distinct("tid").alias("n_baskets"), F.count_distinct("item").alias("n_items"), F.approx_count_distinct("tid").alias("t"), F.approx_count_distinct("item").alias("i"))
+    return x.select("n_baskets", "n_items", (F.abs(F.col("t") - F.col("n_baskets")) <= 0.1 * F.col("n_baskets")).alias("baskets_within"), (F.abs(F.col("i") - F.col("n_items")) <= 0.1 * F.col("n_items")).alias("items_within"))
+
+
+@query(duck_frequent("order_tags", 0.01) + """, p AS (SELECT CASE WHEN level <= 2 THEN level ELSE 2 + ceil(log2(level / 2.0)) END::INTEGER AS pass, * FROM f)
+SELECT pass, min(level) AS lowest, max(level) AS highest, count(*)::BIGINT AS itemsets, sum(support)::BIGINT AS support FROM p GROUP BY pass""")
+def itemsets_by_pass(spark, sf_dir):
+    """What each pass of the doubling schedule finds."""
+    r = family(spark, sf_dir, "order_tags", 0.01)
+    of_level = {k: p.number for p in r.passes for k in range(p.start_level + 1, p.top_level + 1)}
+    rows = [(of_level[len(s)], len(s), int(n)) for s, n in r.frequent.items()]
+    x = spark.createDataFrame(rows, "pass int, level int, support long").groupBy("pass")
+    return x.agg(F.min("level").alias("lowest"), F.max("level").alias("highest"), F.count("*").alias("itemsets"), F.sum("support").alias("support"))
+
+
+@query(duck_frequent("order_tags", 0.01) + """, minsups AS (SELECT unnest([148, 295, 590]) AS need),
+k AS (SELECT need, f.* FROM f JOIN minsups m ON f.support >= m.need) SELECT need, level, count(*)::BIGINT AS itemsets FROM k GROUP BY need, level""".replace("[148, 295, 590]", "[(SELECT need FROM d), 2 * (SELECT need FROM d), 4 * (SELECT need FROM d)]"))
+def support_sweep(spark, sf_dir):
+    """One kept store at three minSups."""
+    store = miner.build_store(bk.view(spark, sf_dir, "order_tags"))
+    need = bk.threshold(0.01, store.total)
+    rows = [(n, k, c) for n in (need, 2 * need, 4 * need) for k, c in enumerate(miner.mine_store(spark, store, n).levels(), 1)]
+    return spark.createDataFrame(rows, "need long, level int, itemsets long")
 
 
 @query()

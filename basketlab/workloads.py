@@ -35,6 +35,50 @@ def response_time(spark: SparkSession, sf_dir: str, view: str = "order_tags", mi
     return spark.createDataFrame(out, "view string, minsup double, method string, seconds double, seconds_without_conversion double, bytes_read long, bytes_written long, peak_bytes long, scans int, itemsets long")
 
 
+def compare(b: DataFrame, minsup: float, methods) -> dict:
+    """{method: (seconds, {itemset: support})} over one view at one minSup, nothing shared: pass 1
+    and preparation count, but for the kept store's pass 1 and the foreknowledge counter's sets."""
+    out: dict = {}
+    spark = b.sparkSession
+    for m in methods:
+        if m == "doubling":
+            t, r = ms.timed(miner.mine, b, minsup)
+            out[m] = t, r.frequent
+        elif m == "kept store":
+            store = miner.build_store(b)
+            t, r = ms.timed(miner.mine_store, spark, store, minsup)
+            out[m] = t, r.frequent
+        elif m == "foreknowledge":
+            sets = next(iter(out.values()))[1] if out else miner.mine(b, minsup).frequent
+            out[m] = ms.timed(lambda: bl.count_known(bl.Prepared(b, minsup), sets))
+        else:
+            f = {"level-wise": bl.apriori, "clique": bl.clique_tidlist, "column-wise": bl.column_wise, "bit-vectors": bl.bitvector}[m]
+            out[m] = ms.timed(lambda: f(bl.Prepared(b, minsup)))
+    return out
+
+
+def scalability(spark: SparkSession, sf_dirs, view: str = "order_tags", minsup: float = 0.0025, methods=("doubling", "clique")) -> DataFrame:
+    """Time and peak memory of each method at several sizes, as ratios to the smallest."""
+    seen: dict = {m: [] for m in methods}
+    for d in sf_dirs:
+        b = bk.view(spark, d, view)
+        size = b.select("tid").distinct().count()
+        for m in methods:
+            s: dict = {}
+            if m == "doubling":
+                t, r = ms.timed(miner.mine, b, minsup)
+                peak, n = ms.peak_bytes(r), len(r.frequent)
+            else:
+                t, r = ms.timed(lambda: bl.clique_tidlist(bl.Prepared(b, minsup), s))
+                peak, n = s["peak_bytes"], len(r)
+            seen[m].append((size, t, peak, n))
+    rows = []
+    for m, points in seen.items():
+        for (x, y), (size, t, peak, n) in zip(ms.scaleup([p[:2] for p in points]), sorted(points)):
+            rows.append((m, size, x, float(t), y, int(peak), n))
+    return spark.createDataFrame(rows, "method string, baskets long, size_ratio double, seconds double, time_ratio double, peak_bytes long, itemsets int")
+
+
 def known_counter(spark: SparkSession, sf_dir: str, view: str, minsup: float) -> tuple[float, float]:
     """Seconds of the miner and of the foreknowledge counter on its result."""
     b = bk.view(spark, sf_dir, view)
