@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from .shared import cut
 
 BLOCK_BITS = 1 << 17
+LEAST_BLOCK = 1 << 13
 
 #: View name -> SQL over the tables' views; the same text runs in both engines.
 VIEWS = {
@@ -104,6 +105,11 @@ def dictionary(baskets: DataFrame) -> DataFrame:
     return dense_ids(counts.select("item"), "item", "item_id").join(counts, "item")
 
 
+def block_count(spark: SparkSession, tids: int, block_bits: int) -> int:
+    """Blocks of about ``block_bits`` baskets; smaller ones, down to LEAST_BLOCK, while cores are idle."""
+    return max(1, -(-tids // block_bits), min(2 * spark.sparkContext.defaultParallelism, -(-tids // LEAST_BLOCK)))
+
+
 def blocked(baskets: DataFrame, block_bits: int = BLOCK_BITS) -> tuple[DataFrame, DataFrame, int]:
     """(rows, blocks, D): rows (tid, item_id, item, block, off), blocks (block, n_bits).  A tid's
     block is a hash, its offset its rank in the block: nothing needs a global order."""

@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import codec
+from .shared import by_block
 
 SLICE_BYTES = 256 << 20  # of bit rows of two neighbouring levels
 CHUNK_BYTES = 64 << 20
@@ -196,7 +197,7 @@ def run_pass(ctv: DataFrame, plan: dict, stored_ids: np.ndarray, written: dict,
             "n_bits": pa.array([n_bits] * z, pa.int32()), "cnt": pa.array(k[3], pa.int64()), "n_ones": pa.array(k[4], pa.int32()), "w0": pa.array(k[5], pa.int32()),
             "w1": pa.array([w1] * z, pa.int32()), "payload": pa.array(k[6], pa.binary())})
 
-    return ctv.groupBy("block").applyInArrow(kernel, PASS_ROWS)
+    return by_block(ctv).applyInArrow(kernel, PASS_ROWS)
 
 
 def pair_counts(ctv: DataFrame, ids: list[int]) -> DataFrame:
@@ -230,7 +231,7 @@ def pair_counts(ctv: DataFrame, ids: list[int]) -> DataFrame:
         b = slot - start[a] + a + 1
         return pa.table({"a": pa.array(order[a] if len(a) else a, pa.int64()), "b": pa.array(order[b] if len(b) else b, pa.int64()), "cnt": pa.array(cnt, pa.int64())})
 
-    return ctv.select("block", "itemset_id", "n_bits", "w0", "w1", "payload").groupBy("block").applyInArrow(kernel, "a long, b long, cnt long").groupBy("a", "b").agg(F.sum("cnt").alias("cnt"))
+    return by_block(ctv.select("block", "itemset_id", "n_bits", "w0", "w1", "payload")).applyInArrow(kernel, "a long, b long, cnt long").groupBy("a", "b").agg(F.sum("cnt").alias("cnt"))
 
 
 def pairs_join(rows: DataFrame) -> DataFrame:

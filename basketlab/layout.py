@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import codec
+from .shared import by_block
 
 CTV = "level int, itemset_id long, items array<int>, block int, n_bits int, n_ones int, w0 int, w1 int, payload binary"
 BITS_A_BUCKET = 32768  # fixed value: what one bitmap aggregate covers
@@ -112,7 +113,7 @@ def to_ctv_by_block(rows: DataFrame, w0: int = codec.W0, w1: int = codec.W1) ->
             "block": pa.array([block] * k, pa.int32()), "n_bits": pa.array([n_bits] * k, pa.int32()), "n_ones": pa.array(ones, pa.int32()),
             "w0": pa.array(weight, pa.int32()), "w1": pa.array([w1] * k, pa.int32()), "payload": pa.array(payload, pa.binary())})
 
-    return rows.select("block", "item_id", "tid").groupBy("block").applyInArrow(kernel, CTV)
+    return by_block(rows.select("block", "item_id", "tid")).applyInArrow(kernel, CTV)
 
 
 def from_ctv(ctv: DataFrame) -> DataFrame:

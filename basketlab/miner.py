@@ -116,14 +116,13 @@ def build_store(baskets: DataFrame, opts: Options | None = None) -> Store:
     spark = baskets.sparkSession
     b = cut(baskets.select("tid", "item"))
     about = b.agg(F.approx_count_distinct("tid")).first()[0]
-    n_blocks = max(1, -(-int(1.1 * about) // o.block_bits))  # a block's size is a goal, no limit
+    n_blocks = bk.block_count(spark, int(1.1 * about), o.block_bits)
     items = cut(bk.dictionary(b))
     rows = b.join(items.select("item", "item_id"), "item").select(F.pmod(F.xxhash64("tid"), F.lit(n_blocks)).cast("int").alias("block"), "item_id", "tid")
     vectors = layout.to_ctv_by_block(rows, o.w0, o.w1).sortWithinPartitions("itemset_id", "block")
     folder = _store(spark, vectors, "pass1")
-    stored = spark.read.parquet(folder)
-    size = stored.agg(F.coalesce(F.sum(F.octet_length("payload")), F.lit(0)).alias("b")).first().b
-    total = stored.groupBy("block").agg(F.max("n_bits").alias("n")).agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n")).first().n
+    sizes = spark.read.parquet(folder).groupBy("block").agg(F.max("n_bits").alias("n"), F.sum(F.octet_length("payload")).alias("b"))
+    total, size = sizes.agg(F.coalesce(F.sum("n"), F.lit(0)), F.coalesce(F.sum("b"), F.lit(0))).first()
     known = items.orderBy("item_id").collect()
     return Store(folder, [r.item for r in known], total, {r.item_id: r.support for r in known}, size)
 
@@ -231,17 +230,19 @@ def _count(spark, o: Options, folder, pairs, ids, family, candidates, top, suppo
     out = counter.run_pass(scan, plan, where, written, trimmed, o.w0, o.w1, o.repr)
     path = _store(spark, out, f"pass{stats.number}", "kind")
     rows = spark.read.parquet(path)
-    sums = rows.where("kind = 'count'").groupBy("itemset_id").agg(F.sum("cnt").alias("n")).where(F.col("n") >= need)
-    for r in sums.collect():  # frequent itemsets only
-        support[g.sets[r.itemset_id]] = int(r.n)
-    for r in rows.where("kind = 'stat'").groupBy("level").agg(F.max("cnt").alias("most"), F.sum("cnt").alias("all")).collect():
-        if r.level == 0:
+    key = F.when(F.col("kind") == "count", F.col("itemset_id")).when(F.col("kind") == "stat", F.col("level").cast("long"))
+    sums = rows.groupBy("kind", key.alias("key")).agg(F.sum("cnt").alias("n"), F.max("cnt").alias("most"), F.sum(F.octet_length("payload")).alias("bytes"))
+    for r in sums.where((F.col("kind") != "count") | (F.col("n") >= need)).collect():  # frequent itemsets only
+        if r.kind == "count":
+            support[g.sets[r.key]] = int(r.n)
+        elif r.kind == "ctv":
+            stats.bytes_written = r.bytes
+        elif r.key == 0:
             stats.peak_bytes = r.most
-        elif r.level == 1:
-            stats.intersections = r.all
+        elif r.key == 1:
+            stats.intersections = r.n
         else:
-            stats.bytes_read = r.all
-    stats.bytes_written = rows.where("kind = 'ctv'").agg(F.coalesce(F.sum(F.octet_length("payload")), F.lit(0)).alias("b")).first().b
+            stats.bytes_read = r.n
     stats.leaves_regenerated, stats.leaves_written = len(family), len(new_ids)
     good = [t for t in tops if t in support]
     if o.write_policy == "all_leaves" or (o.write_policy == "cover" and o.cover == "after"):

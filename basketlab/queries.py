@@ -181,12 +181,12 @@ def format_sizes_dense(spark, sf_dir):
 
 # ---------------------------------------------------------------- the miner
 
-def _mine(name: str, view: str, minsup: float, **options):
+def _mine(name: str, view: str, minsup: float, bits: int = 60000, **options):
     def f(spark, sf_dir):
         return miner.mine(bk.view(spark, sf_dir, view), minsup, **options).frame()
 
     f.__name__ = name
-    query(duck_mined(view, minsup))(f)
+    query(duck_mined(view, minsup, bits=bits))(f)
 
 
 _mine("mine_order_tags", "order_tags", 0.01)
@@ -195,7 +195,7 @@ _mine("mine_order_tags_truncated", "order_tags", 0.01, max_levels_per_pass=1)
 _mine("mine_overlapped_cover", "order_tags", 0.01, cover="overlapped")
 _mine("mine_line_attrs", "line_attrs", 0.02)
 _mine("mine_order_name", "order_name", 0.0025)
-_mine("mine_cust_part", "cust_part", 0.0025)
+_mine("mine_cust_part", "cust_part", 0.0025, bits=2000)
 _mine("mine_doc_words", "doc_word", 0.3)
 _mine("mine_order_brand", "order_brand", 0.0025)
 _mine("mine_user_day_events", "user_day_events", 0.0025)
