@@ -319,11 +319,39 @@ SKELETONS = (
 )
 
 
+#: What drawn skeletons are made of: places of main text, its leaves, and what stands beside it.
+MAIN_PLACES = (
+    (("main",),), (("main",), ("section",)), (("main",), ("div",)), (("div", "content"),), (("div", "main"),), (("div", "post", "body"),), (("article",),), (("article",), ("section",)),
+    (("section",),), (("div", "container"), ("div", "row")), (("div", "wrapper"), ("div", "col")), (("table",), ("tr",), ("td",)),
+) + ((("div",),), (("div",), ("div",)), (("div",), ("div",)), ()) * 8
+LEAVES = ((("p",),),) * 6 + ((("h1",),), (("h2",),), (("h3",),), (("ul",), ("li",)), (("ol",), ("li",)), (("blockquote",),), (("blockquote",), ("p",)), (("pre",),), (("table",), ("tr",), ("td",)), (("dl",), ("dd",)), (("figure",), ("figcaption",)), (("div",),), (("section",), ("p",)))
+BEFORE = (
+    (("header",), ("h1",)), (("header", "site"), ("p",)), (("nav",), ("ul",), ("li",), ("a",)), (("nav",), ("a",)), (("div", "menu"), ("a",)), (("ul", "nav"), ("li",), ("a",)), (("div", "cookie", "banner"), ("p",)), (("div", "notice"),),
+    (("div", "topbar"), ("a",)), (("ul",), ("li",), ("a",)), (("div",), ("a",)), (("div", "breadcrumb"), ("a",)),
+)
+AFTER = (
+    (("footer",), ("p",)), (("footer",), ("a",)), (("div", "footer"), ("p",)), (("aside",), ("p",)), (("aside", "sidebar"), ("li",), ("a",)), (("div", "sidebar"), ("h3",)), (("div", "related"), ("a",)), (("section", "comments"), ("p",)), (("div", "comment"), ("p",)),
+    (("div", "comments"), ("div",), ("p",)), (("div", "ad"), ("p",)), (("div", "promo"), ("p",)), (("form",), ("label",)), (("form", "newsletter"), ("p",)), (("div", "share"), ("a",)), (("div",), ("a",)), (("div", "copyright"),),
+)
+
+
+def drawn(r: np.random.Generator) -> tuple:
+    """A skeleton of some kinds before the main text, its leaves in one place, some kinds after."""
+    pick = lambda pool, k: [pool[i] for i in r.choice(len(pool), min(k, len(pool)), replace=False)]
+    place = MAIN_PLACES[int(r.integers(len(MAIN_PLACES)))]
+    out = [(_HTML + x, 0) for x in pick(BEFORE, int(r.integers(0, 4)))]
+    for x in pick(LEAVES, int(r.integers(2, 6))):
+        out.append((_HTML + place + x, 1))
+        if r.random() < 0.15:
+            out.append((_HTML + place + (("div", "ad"), ("p",)), 0))
+    return tuple(out + [(_HTML + x, 0) for x in pick(AFTER, int(r.integers(0, 4)))])
+
+
 def compose(texts: list[Block], side: list[Block], skeleton: tuple, r: np.random.Generator) -> tuple[list[Block], list[int]]:
     page, label = [], []
     for path, main in skeleton:
         for _ in range(1 if path[-1][0] in ("h1", "h2") else int(r.integers(1, 9 if main else 5))):
-            pool = texts if main or "comment" in str(path) or r.random() < 0.4 else side
+            pool = texts if main or "comment" in str(path) or r.random() < (0 if path[-1][0] == "a" else 0.4) else side
             b = pool[int(r.integers(len(pool)))]
             page.append(Block(path, b.text, len(b.text) if path[-1][0] == "a" else 0))
             label.append(main)
@@ -347,14 +375,18 @@ def fit(pages: DataFrame, html_col: str = "html", fit_pages: int = FIT_PAGES) ->
             y.append([-1 if v is None else v for v in label])
             main += [b for b, v in zip(page, label) if v]
             side += [b for b, v in zip(page, label) if v == 0]
-    r = np.random.default_rng(11)
+    r, own = np.random.default_rng(11), []
     if main:
-        for k in range(max(fit_pages, len(x)) // 2):
-            page, label = compose(main, side or main, SKELETONS[k % len(SKELETONS)], r)
+        for k in range(3 * max(fit_pages, len(x))):
+            page, label = compose(main, side or main, SKELETONS[k // 3 % len(SKELETONS)] if k % 3 == 0 else drawn(r), r)
+            own.append(len(x))
             x.append(page)
             y.append(label)
     if x:
-        net.train([features(p) for p in x], y)
+        x = [features(p) for p in x]
+        for k in own:  # words in another language: a composed page's labels must not hang on them
+            x[k][:, PATH_DIMS : PATH_DIMS + WORD_DIMS] = x[k][:, PATH_DIMS + r.permutation(WORD_DIMS)]
+        net.train(x, y)
     return net
 
 
