@@ -1,16 +1,20 @@
 """Licence scan: a trained paragraph classifier, confirmed by templates.
 
-Paragraphs are the lines of a text.  Their word 1- to 3-grams (lower case, numbers folded)
-feed a sparse multinomial logistic regression whose classes are licence families and
+Paragraphs are the lines of a text without comment marks, where hard-wrapped lines are joined
+again: a line of ``WRAPPED`` characters that ends no sentence goes on in the next one.  Their
+word 1- to 3-grams (lower case, numbers folded) feed a sparse multinomial logistic regression whose classes are licence families and
 *unknown*.  It is trained on the short public phrases below, varied by dropped, added and
 exchanged words, against paragraphs of ordinary text from a hash sample of the documents.  A
 held-out part of the variations fits a temperature and an offset of the unknown class, so
 that the probabilities are calibrated.  A family that reaches ``CONFIDENT`` is confirmed if
 the paragraph shares enough word pairs with a template of that family.
 
-A paragraph with no word of the licence vocabulary has only the bias and is unknown; that is
-decided without scoring.  Nulls, empty texts and empty lines give no row; repeated rows give
-repeated results, an empty table an empty one.  All lines of a text are read, whole.
+A paragraph without any gram that speaks for a family more than for the unknown class is
+unknown; a word of every such gram is in the vocabulary, so that a paragraph without these words
+needs no scoring.  Among the others, those whose families all stay below ``CONFIDENT`` though one
+is likelier than the unknown class are reported as unknown.  Nulls, empty texts and empty lines
+give no row; repeated rows give repeated results, an empty table an empty one; of equally likely
+families the first in the list is taken.  All lines of a text are read, whole.
 """
 
 from __future__ import annotations
@@ -29,6 +33,7 @@ FIT_ROWS = 800
 VARIATIONS = 60
 CONFIDENT = 0.6
 SHARED_PAIRS = 0.3
+WRAPPED = (40, 120)
 UNKNOWN = "unknown"
 
 #: Customary short phrases of public licences.
@@ -56,12 +61,29 @@ NEAR_MISSES = (
 
 _words = re.compile(r"[^\W_]+").findall
 _number = re.compile(r"\d+").sub
+_comment = re.compile(r"^\s*(?:#+|//+|/\*+|\*+/?|--+|;+|%+|<!--|\"\"\")\s?|\s*(?:\*/|-->)\s*$").sub
 
 
 def words_of(line: str) -> list[str]:
     return _words(_number("0", line.lower()))
 
 
+def paragraphs(text: str):
+    """(number of the first line, paragraph) of a text; lines count from 0."""
+    held, first, n = "", 0, -1
+    for n, line in enumerate(text.split("\n")):
+        line = _comment("", line).strip()
+        if not held:
+            first = n
+        held = f"{held} {line}" if held else line
+        if not line or not WRAPPED[0] <= len(line) <= WRAPPED[1] or line[-1] in ".!?:;":
+            if held:
+                yield first, held
+            held = ""
+    if held:
+        yield first, held
+
+
 def grams(words: list[str]) -> set:
     return {" ".join(words[i : i + n]) for n in (1, 2, 3) for i in range(len(words) - n + 1)}
 
@@ -72,7 +94,7 @@ class Model(NamedTuple):
     weights: np.ndarray
     bias: np.ndarray
     temperature: float
-    vocabulary: frozenset  # single words that speak for some family
+    vocabulary: frozenset | None  # a word of every gram that speaks for some family; None: score all
 
 
 def variations(line: str, r: np.random.Generator, noise: list[str]) -> list[str]:
@@ -146,8 +168,13 @@ def train(ordinary: list[str], seed: int = 5, rounds: int = 150) -> Model:
         loss = float((np.log(np.exp(q - q.max(1, keepdims=True)).sum(1)) + q.max(1) - q[np.arange(len(q)), label[held]]).mean()) if len(q) else 0.0
         if loss < best:
             best, temperature = loss, float(t)
-    single = frozenset(g for g, i in index.items() if " " not in g and w[i, 1:].max() > w[i, 0])
-    return Model(classes, index, w, b, temperature, single)
+    speaking = sorted((g for g, i in index.items() if w[i, 1:].max() > w[i, 0]), key=lambda g: (g.count(" "), g))
+    vocabulary: set = set()
+    for g in speaking:
+        words = g.split()
+        if vocabulary.isdisjoint(words):
+            vocabulary.add(max(words, key=len))
+    return Model(classes, index, w, b, temperature, frozenset(vocabulary) if b[1:].max() <= b[0] else None)
 
 
 def classify(line: str, model: Model, words: list[str] | None = None) -> tuple[str, float]:
@@ -179,31 +206,32 @@ def fit(docs: DataFrame, text_col: str = "text", fit_rows: int = FIT_ROWS) -> Mo
     if not total:
         return train([])
     line = F.element_at(F.split("text", "\n"), F.pmod(F.xxhash64("text"), F.size(F.split("text", "\n"))).cast("int") + 1)
-    got = rows.where(at.unit_hash("text") < min(1.0, fit_rows / total)).select(F.substring(line, 1, 400).alias("line")).distinct().collect()
+    got = rows.where(at.unit_hash("text") < min(1.0, fit_rows / total)).select(line.alias("line")).distinct().collect()
     ordinary = sorted(r.line for r in got if r.line and max(template_share(words_of(r.line), f) for f in TEMPLATES) < 0.25)
     return train(ordinary)
 
 
 def scan(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(doc_id, paragraph, family, probability, template_share, confirmed) of every paragraph
-    whose most likely class is a family; ``paragraph`` counts lines from 0."""
+    """(doc_id, paragraph, family, probability, template_share, confirmed) of every paragraph whose
+    most likely class is a family, unknown where its probability stays below CONFIDENT;
+    ``paragraph`` is the paragraph's first line, from 0."""
     kept = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
     held = docs.sparkSession.sparkContext.broadcast(tuple(model))
 
     def run(batches):
         m = Model(*held.value)
-        nothing = m.vocabulary.isdisjoint
         for b in at.sub_batches(batches, 1024):
             out = []
             for d, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
-                for i, line in enumerate((text or "").split("\n")):
+                for i, line in paragraphs(text or ""):
                     words = words_of(line)
-                    if nothing(words):
+                    if m.vocabulary is not None and m.vocabulary.isdisjoint(words):
                         continue
                     family, p = classify(line, m, words)
-                    if family != UNKNOWN and p >= CONFIDENT:
+                    if family != UNKNOWN:
                         share = template_share(words, family)
-                        out.append((d, i, family, p, share, share >= SHARED_PAIRS))
+                        sure = p >= CONFIDENT
+                        out.append((d, i, family if sure else UNKNOWN, p, share, sure and share >= SHARED_PAIRS))
             c = list(zip(*out)) or [[]] * 6
             yield pa.RecordBatch.from_arrays([pa.array(c[0], pa.int64()), pa.array(c[1], pa.int64()), pa.array(c[2], pa.string()), pa.array(c[3], pa.float64()), pa.array(c[4], pa.float64()), pa.array(c[5], pa.bool_())], names=["doc_id", "paragraph", "family", "probability", "template_share", "confirmed"])
 
