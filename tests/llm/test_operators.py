@@ -362,6 +362,26 @@ def test_html_text(spark, data):
     assert html_labeller.extract(rows.limit(0), html_labeller.fit(rows.limit(0))).count() == 0
 
 
+def test_html_text_on_other_skeletons(spark, data):
+    """Pages without an article element, a very long page, and columns that clash."""
+    a = "The committee met on Tuesday to discuss the new plan for the river bank. Several members spoke against it."
+    b = "It was decided that the work should begin in early spring, after the floods have gone down."
+    pages = {
+        1: (f"<header><a href=/>Home</a></header><nav><a href=a>News</a></nav><main><section><h2>River plan</h2><p>{a}</p><pre>x = 1\ny = 2</pre></section></main><footer>(c) 2020</footer>", ["River plan", a, "x = 1 y = 2"]),
+        2: (f"<div><a href=a>Home</a> <a href=b>News</a></div><div><div><p>{a}</p><p>{b}</p><p>{a}</p></div></div><div><a href=x>Terms</a> <a href=y>Privacy</a></div>", [a, b, a]),
+        3: (f"<table><tr><td><a href=a>Home</a></td></tr></table><table><tr><td><p>{a}</p><p>{b}</p></td></tr></table>", [a, b]),
+        4: (f"<div class=menu><ul><li><a href=a>Home</a></li></ul></div><div id=content><h1>Title</h1><p>{a}</p><ul><li>First point here.</li></ul><div class=ad>Buy now!</div><p>{b}</p></div><div class=sidebar><p>Read also this.</p></div><div id=comments><p>I disagree with all of this.</p></div>", ["Title", a, "First point here.", b]),
+        5: ("<nav><a href=a>Top</a></nav><article>" + f"<p>{a}<p>{b}" * 20_000 + "</article>", [a, b] * 20_000),
+    }
+    rows = [(k, "u", f"<html><body>{h}</body></html>", "clash", 1) for k, (h, _) in pages.items()]
+    frame = spark.createDataFrame(rows, "page_id long, url string, html string, text string, n_chars int")
+    net = html_labeller.fit(spark.read.parquet(f"{data}/pages.parquet"))
+    got = {r.page_id: r.text for r in html_labeller.extract(frame, net).collect()}
+    # Nothing names the places of page 2: some of its paragraphs may be missed, nothing else is taken.
+    assert got[2] and set(got.pop(2).split("\n")) <= set(pages.pop(2)[1])
+    assert got == {k: "\n".join(want) for k, (_, want) in pages.items()}
+
+
 def test_gradients_of_the_labeller():
     r = np.random.default_rng(0)
     net = html_labeller.BiLstm(5, 3)
@@ -431,6 +451,24 @@ def test_licences(spark, empty):
     assert licences.scan(empty, model).count() == 0 and licences.fit(empty).classes[0] == licences.UNKNOWN
 
 
+def test_licence_paragraphs(spark):
+    header = """# Some code\n#\n# This program is free software: you can redistribute it and/or modify\n# it under the terms of the GNU General Public License as published by\n# the Free Software Foundation, either version 3 of the License, or\n# (at your option) any later version.\n\nint main() {}"""
+    assert [x for x in licences.paragraphs(header)][1][0] == 2 and len(list(licences.paragraphs(header))) == 3
+    assert list(licences.paragraphs("")) == [] and list(licences.paragraphs("a\n\nb")) == [(0, "a"), (2, "b")]
+    model = licences.train(["The river runs past the old mill.", "Nothing to see in this line of words.", "He said that the work was done."] * 30)
+    docs = spark.createDataFrame([(1, header), (2, "word " * 200_000 + "\nReleased under the MIT License.")], "doc_id long, text string")
+    got = {(r.doc_id, r.paragraph, r.family) for r in licences.scan(docs, model).where("confirmed").collect()}
+    assert got == {(1, 2, "GPL"), (2, 1, "MIT")}
+    # The vocabulary passes over nothing that scoring would call a family.
+    lines = [" ".join(licences.words_of(x)) for x in (*licences.NEAR_MISSES, *(t for f in licences.TEMPLATES.values() for t in f))]
+    r = np.random.default_rng(1)
+    words = sorted({w for x in lines for w in x.split()})
+    for _ in range(2000):
+        w = list(r.choice(words, int(r.integers(1, 8))))
+        if model.vocabulary is not None and model.vocabulary.isdisjoint(w):
+            assert licences.classify("", model, w)[0] == licences.UNKNOWN
+
+
 def test_quality(spark, odd, empty, data):
     labels = {r.doc_id: r.quality for r in spark.read.parquet(f"{data}/labels.parquet").collect()}
     got = {r.doc_id: r for r in q.op10_quality(spark, data).collect()}
