@@ -69,19 +69,20 @@ def words_of(line: str) -> list[str]:
 
 
 def paragraphs(text: str):
-    """(number of the first line, paragraph) of a text; lines count from 0."""
-    held, first, n = "", 0, -1
+    """(number of the first line, paragraph, its lines) of a text; lines count from 0."""
+    held: list[str] = []
+    first = 0
     for n, line in enumerate(text.split("\n")):
         line = _comment("", line).strip()
         if not held:
             first = n
-        held = f"{held} {line}" if held else line
-        if not line or not WRAPPED[0] <= len(line) <= WRAPPED[1] or line[-1] in ".!?:;":
-            if held:
-                yield first, held
-            held = ""
+        if line:
+            held.append(line)
+        if held and (not line or not WRAPPED[0] <= len(line) <= WRAPPED[1] or line[-1] in ".!?:;"):
+            yield first, " ".join(held), held
+            held = []
     if held:
-        yield first, held
+        yield first, " ".join(held), held
 
 
 def grams(words: list[str]) -> set:
@@ -214,24 +215,32 @@ def fit(docs: DataFrame, text_col: str = "text", fit_rows: int = FIT_ROWS) -> Mo
 def scan(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, paragraph, family, probability, template_share, confirmed) of every paragraph whose
     most likely class is a family, unknown where its probability stays below CONFIDENT;
-    ``paragraph`` is the paragraph's first line, from 0."""
+    ``paragraph`` is the paragraph's first line, from 0.  Of joined lines none of which is confirmed
+    together, those confirmed alone are reported instead."""
     kept = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
     held = docs.sparkSession.sparkContext.broadcast(tuple(model))
 
     def run(batches):
         m = Model(*held.value)
+
+        def scored(line):
+            words = words_of(line)
+            if m.vocabulary is not None and m.vocabulary.isdisjoint(words):
+                return None
+            family, p = classify(line, m, words)
+            if family == UNKNOWN:
+                return None
+            share, sure = template_share(words, family), p >= CONFIDENT
+            return family if sure else UNKNOWN, p, share, sure and share >= SHARED_PAIRS
+
         for b in at.sub_batches(batches, 1024):
             out = []
             for d, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
-                for i, line in paragraphs(text or ""):
-                    words = words_of(line)
-                    if m.vocabulary is not None and m.vocabulary.isdisjoint(words):
-                        continue
-                    family, p = classify(line, m, words)
-                    if family != UNKNOWN:
-                        share = template_share(words, family)
-                        sure = p >= CONFIDENT
-                        out.append((d, i, family if sure else UNKNOWN, p, share, sure and share >= SHARED_PAIRS))
+                for i, whole, lines in paragraphs(text or ""):
+                    row = scored(whole)
+                    # Lines that stand by themselves, joined by mistake, are read one by one.
+                    alone = [(i + k, r) for k, x in enumerate(lines) if (r := scored(x)) and r[3]] if len(lines) > 1 and not (row and row[3]) else []
+                    out += [(d, k, *r) for k, r in alone or ([(i, row)] if row else [])]
             c = list(zip(*out)) or [[]] * 6
             yield pa.RecordBatch.from_arrays([pa.array(c[0], pa.int64()), pa.array(c[1], pa.int64()), pa.array(c[2], pa.string()), pa.array(c[3], pa.float64()), pa.array(c[4], pa.float64()), pa.array(c[5], pa.bool_())], names=["doc_id", "paragraph", "family", "probability", "template_share", "confirmed"])
 

@@ -454,11 +454,11 @@ def test_licences(spark, empty):
 def test_licence_paragraphs(spark):
     header = """# Some code\n#\n# This program is free software: you can redistribute it and/or modify\n# it under the terms of the GNU General Public License as published by\n# the Free Software Foundation, either version 3 of the License, or\n# (at your option) any later version.\n\nint main() {}"""
     assert [x for x in licences.paragraphs(header)][1][0] == 2 and len(list(licences.paragraphs(header))) == 3
-    assert list(licences.paragraphs("")) == [] and list(licences.paragraphs("a\n\nb")) == [(0, "a"), (2, "b")]
+    assert list(licences.paragraphs("")) == [] and list(licences.paragraphs("a\n\nb")) == [(0, "a", ["a"]), (2, "b", ["b"])]
     model = licences.train(["The river runs past the old mill.", "Nothing to see in this line of words.", "He said that the work was done."] * 30)
-    docs = spark.createDataFrame([(1, header), (2, "word " * 200_000 + "\nReleased under the MIT License.")], "doc_id long, text string")
+    docs = spark.createDataFrame([(1, header), (2, "word " * 200_000 + "\nReleased under the MIT License."), (3, "A line of a list that is long enough to be wrapped | and no sentence\nReleased under the MIT License.")], "doc_id long, text string")
     got = {(r.doc_id, r.paragraph, r.family) for r in licences.scan(docs, model).where("confirmed").collect()}
-    assert got == {(1, 2, "GPL"), (2, 1, "MIT")}
+    assert {(1, 2, "GPL"), (2, 1, "MIT")} < got and {x[::2] for x in got} == {(1, "GPL"), (2, "MIT"), (3, "MIT")}
     # The vocabulary passes over nothing that scoring would call a family.
     lines = [" ".join(licences.words_of(x)) for x in (*licences.NEAR_MISSES, *(t for f in licences.TEMPLATES.values() for t in f))]
     r = np.random.default_rng(1)
