@@ -7,6 +7,7 @@ longer text gets a slab of its own: texts are never cut.
 
 from __future__ import annotations
 
+import functools
 from uuid import uuid4
 
 import numpy as np
@@ -118,14 +119,19 @@ def frugal(run):
     return whole
 
 
-def release() -> None:
+@functools.cache
+def _trim():
+    """malloc_trim, where the process has it; looked up in what is loaded, since a search for the
+    library starts other processes in each worker."""
     import ctypes
-    import ctypes.util
 
+    return getattr(ctypes.CDLL(None), "malloc_trim", None)
+
+
+def release() -> None:
     pa.default_memory_pool().release_unused()
-    trim = getattr(ctypes.CDLL(ctypes.util.find_library("c") or None), "malloc_trim", None)
-    if trim is not None:
-        trim(0)
+    if _trim() is not None:
+        _trim()(0)
 
 
 def read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
