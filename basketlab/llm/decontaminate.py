@@ -29,6 +29,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .arrowtext import written
+
 SPAN = 8
 #: Ones are hashed, zeros ignored; the ends are ones in all, and a set's masks are
 #: of one length.  Chosen by trying all patterns of unequal words that the rule allows.
@@ -38,6 +40,8 @@ LEAST = 12
 PERCENT = 75
 BLOCK_HASHES = 400_000
 SEGMENT = 256
+#: Ids that a task holds at once: a hashed table of 32 MB.
+FEW_IDS = 1_000_000
 
 
 def word_array(text) -> F.Column:
@@ -163,6 +167,10 @@ def report(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text_col:
 
 
 def clean(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text: str = "text") -> DataFrame:
-    """The documents without a contaminated pair, with the input's columns."""
-    gone = report(docs, items, id_col, text_col, item_col, item_text).select(F.col("doc_id").alias(id_col)).distinct()
+    """The documents without a contaminated pair, with the input's columns.
+
+    Their ids are written first: up to ``FEW_IDS`` of them are broadcast, so that no text is
+    shuffled for those that go; more are joined by a shuffle of both sides."""
+    gone, _ = written(report(docs, items, id_col, text_col, item_col, item_text).select(F.col("doc_id").alias(id_col)).distinct())
+    gone = F.broadcast(gone) if gone.count() <= FEW_IDS else gone.hint("merge")
     return docs.join(gone, id_col, "left_anti").select(*docs.columns)
