@@ -240,14 +240,18 @@ def frequent_pairs(spark, sf_dir):
 def candidates_level3(spark, sf_dir):
     r = family(spark, sf_dir, "order_tags", 0.02)
     f2, names = r.itemsets().where("level = 2"), r.names
-    ids = spark.createDataFrame([(n, i) for i, n in enumerate(names)], "item string, id int")
+    ids = spark.createDataFrame([(n, i) for i, n in names.items()], "item string, id int")
     coded = f2.select(F.expr("items[0]").alias("x"), F.expr("items[1]").alias("y")).join(ids.select(F.col("item").alias("x"), F.col("id").alias("i")), "x").join(ids.select(F.col("item").alias("y"), F.col("id").alias("j")), "y")
     return _texts(spark, generate.candidates_frame(coded.select(F.array("i", "j").alias("items"))), names)
 
 
-def _texts(spark, frame: DataFrame, names: list) -> DataFrame:
-    words = F.array(*[F.lit(n) for n in names])
-    return frame.select(F.concat_ws(",", F.transform("items", lambda i: F.get(words, i))).alias("itemset"))
+def _words(names: dict) -> F.Column:
+    return F.create_map(*[F.lit(x) for kv in names.items() for x in kv])
+
+
+def _texts(spark, frame: DataFrame, names: dict) -> DataFrame:
+    words = _words(names)
+    return frame.select(F.concat_ws(",", F.transform("items", lambda i: words[i])).alias("itemset"))
 
 
 FOUR = """, p AS (SELECT items[1] AS a, items[2] AS b FROM f WHERE level = 2),
@@ -293,9 +297,9 @@ def _triples(spark, sf_dir):
     return r.names, spark.createDataFrame([(list(s),) for s in c], "items array<int>")
 
 
-def _named(frame: DataFrame, names: list) -> DataFrame:
-    words = F.array(*[F.lit(n) for n in names])
-    return frame.select(F.concat_ws(",", F.transform("items", lambda i: F.get(words, i))).alias("itemset"), F.col("support").cast("long").alias("support"))
+def _named(frame: DataFrame, names: dict) -> DataFrame:
+    words = _words(names)
+    return frame.select(F.concat_ws(",", F.transform("items", lambda i: words[i])).alias("itemset"), F.col("support").cast("long").alias("support"))
 
 
 @query(TRIPLES)

@@ -114,3 +114,21 @@ def test_synthetic_baskets(spark):
     s = bk.stats(b).first()
     assert s.n_baskets > 290 and 3 < s.mean_length < 9
     assert workloads.synthesize(spark, n_items=50, length=6, patterns=30, baskets=300).exceptAll(b).count() == 0
+
+
+def test_driver_holds_frequent_items_only(spark, monkeypatch):
+    """The dictionary of a wide view stays in its files."""
+    rows = [(t, f"own{t}") for t in range(300)] + [(t, x) for t in range(300) for x in ("a", "b")]
+    asked = []
+    whole = miner.Store.frequent
+    monkeypatch.setattr(miner.Store, "frequent", lambda self, need: asked.append(need) or whole(self, need))
+    r = miner.mine(spark.createDataFrame(rows, "tid long, item string"), 0.35, write_mode="frequent_only")
+    assert as_dict(r.frame()) == {"a": 300, "b": 300, "a,b": 300}
+    assert asked == [105] and list(r.names.values()) == ["a", "b"] and r.passes[0].candidates == {1: 302}
+
+
+def test_blocks_are_bounded_by_rows(spark, monkeypatch):
+    rows = [(t, x) for t in range(40) for x in "abcde"]
+    monkeypatch.setattr(miner.bk, "BLOCK_ROWS", 50)
+    r = miner.mine(spark.createDataFrame(rows, "tid long, item string"), 40)
+    assert spark.read.parquet(r.base).select("block").distinct().count() > 1 and len(r.frequent) == 31
