@@ -6,7 +6,7 @@ import pytest
 
 from basketlab import baselines as bl
 from basketlab import baskets as bk
-from basketlab import layout, miner, rules
+from basketlab import counter, layout, miner, rules
 
 ROWS = [(t, i) for t, items in enumerate(["abcde", "abce", "abde", "acde", "bcde", "abc", "ae", "f", "abcdef", "abcdef", "cf", "abcde"], 1) for i in items]
 
@@ -132,3 +132,15 @@ def test_blocks_are_bounded_by_rows(spark, monkeypatch):
     monkeypatch.setattr(miner.bk, "BLOCK_ROWS", 50)
     r = miner.mine(spark.createDataFrame(rows, "tid long, item string"), 40)
     assert spark.read.parquet(r.base).select("block").distinct().count() > 1 and len(r.frequent) == 31
+
+
+def test_join_support_shuffles_by_basket(spark):
+    """A basket's rows aren't multiplied by all candidates of its items."""
+    rows = [(t, i) for t in range(60) for i in range(6) if (t * 7 + i * i) % 3]
+    c = [[0, 1, 2], [2, 1, 0], [1, 3], [4], [0, 2, 3, 5], [7, 8], [1, 2, 4], [1, 2, 4]]
+    got = counter.join_support(spark.createDataFrame(rows, "tid long, item_id int"), spark.createDataFrame([(x,) for x in c], "items array<int>"))
+    held = {t: {i for u, i in rows if u == t} for t, _ in rows}
+    want = {tuple(x): sum(set(x) <= h for h in held.values()) for x in c}
+    assert sorted((tuple(r["items"]), r.support) for r in got.collect()) == sorted((x, n) for x, n in want.items() if n)
+    empty = spark.createDataFrame([], "items array<int>")
+    assert counter.join_support(spark.createDataFrame(rows, "tid long, item_id int"), empty).count() == 0
