@@ -144,3 +144,18 @@ def test_join_support_shuffles_by_basket(spark):
     assert sorted((tuple(r["items"]), r.support) for r in got.collect()) == sorted((x, n) for x, n in want.items() if n)
     empty = spark.createDataFrame([], "items array<int>")
     assert counter.join_support(spark.createDataFrame(rows, "tid long, item_id int"), empty).count() == 0
+
+
+def test_baselines_compute_their_view_once(spark, tmp_path):
+    """And clique lists meet as arrays."""
+    seen = spark.sparkContext.accumulator(0)
+
+    def watch(batches):
+        for b in batches:
+            seen.add(b.num_rows)
+            yield b
+
+    small = spark.createDataFrame(ROWS, "tid long, item string")
+    p = bl.Prepared(small.mapInArrow(watch, small.schema), 3, block_bits=4)
+    assert seen.value == len(ROWS)
+    assert as_dict(p.named(bl.clique_tidlist(p))) == brute(ROWS, 3)
