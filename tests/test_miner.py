@@ -2,11 +2,12 @@
 
 from itertools import combinations
 
+import numpy as np
 import pytest
 
 from basketlab import baselines as bl
 from basketlab import baskets as bk
-from basketlab import counter, layout, miner, rules
+from basketlab import counter, generate, graph, layout, miner, rules
 
 ROWS = [(t, i) for t, items in enumerate(["abcde", "abce", "abde", "acde", "bcde", "abc", "ae", "f", "abcdef", "abcdef", "cf", "abcde"], 1) for i in items]
 
@@ -159,3 +160,22 @@ def test_baselines_compute_their_view_once(spark, tmp_path):
     p = bl.Prepared(small.mapInArrow(watch, small.schema), 3, block_bits=4)
     assert seen.value == len(ROWS)
     assert as_dict(p.named(bl.clique_tidlist(p))) == brute(ROWS, 3)
+
+
+def test_sliced_bits_keep_unions(monkeypatch):
+    """Counts, kept and trimmed vectors are those of the lists, whatever the slices; a node without
+    a bit is not looked at."""
+    r = np.random.default_rng(5)
+    lists = [np.flatnonzero(r.random(1000) < 0.1).astype(np.int32) for _ in range(6)]
+    pairs = list(combinations(range(6), 2))
+    c, _ = generate.levels(pairs, 2, 4)
+    g = graph.AndGraph(list(range(6)), pairs, {s: s for s in pairs}, c)
+    trimmed = {g.node[s]: [g.node[t] for t in c[3] if set(s) <= set(t)] for s in pairs}
+    keep = np.zeros(len(g.left), bool)
+    monkeypatch.setattr(counter, "SLICE_BYTES", 16 * 20 * 3)
+    looked = []
+    monkeypatch.setattr(counter.BlockCounter, "_bit_slice", lambda self, *a, f=counter.BlockCounter._bit_slice: looked.append(a[3].tolist()) or f(self, *a))
+    a, x = counter.BlockCounter(g.plan(), 1000, "bits").run(lists, keep, trimmed)
+    b, y = counter.BlockCounter(g.plan(), 1000, "list").run(lists, keep, trimmed)
+    assert a.tolist() == b.tolist() and {k: v.tolist() for k, v in x.items()} == {k: v.tolist() for k, v in y.items()}
+    assert len(looked) > 1 and all(z == sorted({t for ts in trimmed.values() for t in ts}) for z in looked)
